@@ -10,10 +10,16 @@ from __future__ import annotations
 from spgraph import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from spgraph.llm import mixing, packing, simhash
+from spgraph.llm import mixing, packing, simhash, toxicity
+from spgraph.llm.common import table
 from spgraph.storage import materialize
 
 
+def clean(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Leave out the documents that the toxicity machine rejects."""
+    return toxicity.drop_toxic(docs, table(spark, sf_dir, "labels"))
+
+
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep one document of each group of near-duplicates, the one with the smallest id."""
     return simhash.keep_one(docs)
@@ -29,7 +35,7 @@ def sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return packing.pack_documents(docs, _tokenizer_assets.path("word_bpe_49k.json"), capacity=4096, end_id=1)
 
 
-STAGES = [("near_dedup", near_dedup), ("target_weights", target_weights), ("sequences", sequences)]
+STAGES = [("clean", clean), ("near_dedup", near_dedup), ("target_weights", target_weights), ("sequences", sequences)]
 ORACLE_SQL = None
 
 
