@@ -16,6 +16,11 @@ its verified links leaves it, which keeps every component and is linear.  Lists
 that long are found by the same pruning that association mining uses: all their
 positional bytes must be that frequent themselves.
 
+Fingerprints may have several parts of 64 bits; a list then belongs to one part, and
+the bits of all parts are verified.  :data:`NARROW` is one part linked at four
+bits; :func:`wide` links texts that share a stated share of their shingles, which
+64 bits cannot tell: at a similarity of 0.8 they differ in ten bits of 64.
+
 Nulls and texts without words have fingerprint zero.  Equal rows share a
 fingerprint, hence a component; an empty table gives an empty result; columns
 other than the id and the text are ignored.
@@ -23,6 +28,7 @@ other than the id and the text are ignored.
 
 from __future__ import annotations
 
+import math
 from itertools import combinations
 
 import numpy as np
@@ -32,7 +38,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from spgraph.components import hook_shortcut
-from spgraph.llm.common import only
 from spgraph.storage import materialize
 
 SEED = 42
@@ -40,37 +45,107 @@ SEED = 42
 SLICE = 1 << 15
 
 
-def fingerprint(data: bytes, width: int = 4) -> int:
-    """The unsigned 64-bit SimHash of ``data`` (UTF-8): words lower-cased in A-Z, shingles of ``width`` words."""
+def shingle_hashes(data: bytes, width: int) -> np.ndarray:
+    """XXH64 of every shingle of ``width`` words of ``data`` (UTF-8, A-Z lower-cased), repeats included."""
     words = data.lower().split()  # on bytes: A-Z only, and exactly the six ASCII white-space bytes
     n = len(words)
     if n == 0:
-        return 0
+        return np.zeros(0, np.uint64)
     joined, digest = b" ".join(words), xxhash.xxh64_intdigest
     if n <= width:
-        return digest(joined, SEED)
+        return np.array([digest(joined, SEED)], np.uint64)
     sizes = np.fromiter(map(len, words), np.int64, n)
     ends = np.cumsum(sizes) + np.arange(n)
     first, last = (ends - sizes)[: n - width + 1].tolist(), ends[width - 1 :].tolist()
-    ones, total = np.zeros(64, np.int64), len(first)
-    for at in range(0, total, SLICE):
-        hashes = np.array([digest(joined[a:b], SEED) for a, b in zip(first[at : at + SLICE], last[at : at + SLICE], strict=True)], np.uint64)
-        bits = np.unpackbits(hashes.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+    return np.array([digest(joined[a:b], SEED) for a, b in zip(first, last, strict=True)], np.uint64)
+
+
+def majority(hashes: np.ndarray) -> int:
+    """64 bits, each set if it is set in over half the hashes."""
+    ones = np.zeros(64, np.int64)
+    for at in range(0, hashes.size, SLICE):
+        bits = np.unpackbits(hashes[at : at + SLICE].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
         ones += bits.sum(axis=0, dtype=np.int64)
-    return int(np.packbits(ones * 2 > total, bitorder="little").view(np.uint64)[0])
+    return int(np.packbits(ones * 2 > hashes.size, bitorder="little").view(np.uint64)[0])
+
+
+def remixed(hashes: np.ndarray, k: int) -> np.ndarray:
+    """The hashes themselves for ``k`` = 0, else other hashes of theirs."""
+    if k == 0:
+        return hashes
+    x = hashes + np.uint64((k * 0x9E3779B97F4A7C15) % (1 << 64))
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
+
+def fingerprint(data: bytes, width: int = 4) -> int:
+    """The unsigned 64-bit SimHash of ``data``, repeats of a shingle counting each."""
+    return majority(shingle_hashes(data, width))
+
+
+def name_of(parts: np.ndarray) -> np.ndarray:
+    """A signed long for each row of fingerprint parts: the part itself if there is one, else a hash of all."""
+    out = parts[:, 0].copy()
+    for k in range(1, parts.shape[1]):
+        out = remixed(out, k) ^ parts[:, k]
+    return out.view(np.int64)
+
+
+class Shape:
+    """How fingerprints are made and linked.
+
+    ``parts`` of 64 bits each over shingles of ``width`` words; a pair links at
+    ``max_bits`` differing bits of all; its tally must reach ``depth`` shared
+    positional bytes within a part, which fewer than ``parts * (9 - depth)``
+    differing bits guarantee.  ``distinct`` counts a repeated shingle once.
+    """
 
+    def __init__(self, width: int, parts: int, max_bits: int, depth: int, distinct: bool):
+        self.width, self.parts, self.max_bits, self.depth, self.distinct = width, parts, max_bits, depth, distinct
 
-def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 4) -> DataFrame:
-    """``(doc_id, fp)`` for every row; ``fp`` is the fingerprint as a signed long of the same bits."""
+    def parts_of(self, data: bytes) -> list[int]:
+        hashes = shingle_hashes(data, self.width)
+        if self.distinct:
+            hashes = np.unique(hashes)
+        return [majority(remixed(hashes, k)) for k in range(self.parts)]
+
+    @property
+    def columns(self) -> list[str]:
+        return [f"f{k}" for k in range(self.parts)]
+
+
+#: 64 bits over four words, linked at four bits: all such pairs share four positional bytes.
+NARROW = Shape(width=4, parts=1, max_bits=4, depth=4, distinct=False)
+
+
+def wide(similarity: float = 0.8, width: int = 5, parts: int = 4, depth: int = 3, spread: float = 1.6) -> Shape:
+    """A shape that links texts by the share of ``width``-word shingles that they have in common.
+
+    Two sets with Jaccard similarity s differ in a share acos(2s / (1 + s)) / pi of
+    their bits on average; ``spread`` standard deviations are allowed above that.
+    """
+    share = math.acos(2 * similarity / (1 + similarity)) / math.pi
+    bits = 64 * parts
+    return Shape(width, parts, round(bits * share + spread * math.sqrt(bits * share * (1 - share))), depth, True)
+
+
+def fingerprints(docs: DataFrame, shapes: list[Shape], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``(doc_id, s0, s1, ...)`` for every row: for each shape a struct of ``fp``, its name, and its parts as signed longs."""
+    kinds = ["struct<fp:bigint," + ",".join(f"{c}:bigint" for c in s.columns) + ">" for s in shapes]
 
     def run(batches):
         for batch in batches:
-            found = np.fromiter((fingerprint(x, width) if x else 0 for x in batch.column(1).to_pylist()), np.uint64, batch.num_rows)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found.view(np.int64))], names=["doc_id", "fp"])
+            texts, columns = batch.column(1).to_pylist(), []
+            for s in shapes:
+                found = np.array([s.parts_of(x or b"") for x in texts], np.uint64).reshape(-1, s.parts)
+                arrays = [pa.array(name_of(found)), *(pa.array(np.ascontiguousarray(found[:, k]).view(np.int64)) for k in range(s.parts))]
+                columns.append(pa.StructArray.from_arrays(arrays, names=["fp", *s.columns]))
+            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["doc_id", *(f"s{k}" for k in range(len(shapes)))])
 
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("binary").alias("data"))
     kind = rows.schema["doc_id"].dataType.simpleString()
-    return rows.mapInArrow(run, f"doc_id {kind}, fp long")
+    return rows.mapInArrow(run, ", ".join([f"doc_id {kind}", *(f"s{k} {x}" for k, x in enumerate(kinds))]))
 
 
 def masks(depth: int) -> list[int]:
@@ -79,33 +154,47 @@ def masks(depth: int) -> list[int]:
     return [x - (1 << 64) if x >= 1 << 63 else x for x in out]
 
 
-def postings(fps: DataFrame, depth: int) -> DataFrame:
-    """``(list, fp)``: the inverted index; ``list`` names a set of positions and the bytes there.
+def _by_part(fps: DataFrame, shape: Shape):
+    """A row for each part of a fingerprint: its number ``k`` and value ``f``, next to all parts."""
+    each = F.explode(F.array(*[F.struct(F.lit(k).alias("k"), F.col(c).alias("f")) for k, c in enumerate(shape.columns)]))
+    return fps.select(*shape.columns, each.alias("t")).select(*shape.columns, "t.k", "t.f")
+
+
+def postings(parts: DataFrame, shape: Shape, depth: int | None = None) -> DataFrame:
+    """``(list, f0, ...)``: the inverted index; ``list`` names a part, a set of positions and the bytes there.
 
     Names are hashes: should two lists share one, they are verified together and nothing is lost.
     """
-    chosen = F.explode(F.array(*[F.lit(m).cast("long") for m in masks(depth)])).alias("mask")
-    return fps.select("fp", chosen).select(F.xxhash64("mask", F.col("fp").bitwiseAND(F.col("mask"))).alias("list"), "fp")
+    chosen = F.explode(F.array(*[F.lit(m).cast("long") for m in masks(depth or shape.depth)])).alias("mask")
+    return parts.select("*", chosen).select(F.xxhash64("k", "mask", F.col("f").bitwiseAND(F.col("mask"))).alias("list"), *shape.columns)
+
+
+def _differ(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Differing bits of fingerprints, the last axis being their parts."""
+    found = np.bitwise_count(a[..., 0] ^ b[..., 0]).astype(np.int16)
+    for k in range(1, a.shape[-1]):
+        found += np.bitwise_count(a[..., k] ^ b[..., k])
+    return found
 
 
 def _forest(fps: np.ndarray, max_bits: int, step: int = 256) -> tuple[np.ndarray, np.ndarray]:
     """Spanning forest of the links among ``fps``: breadth-first, with work in numpy and memory linear."""
-    left, ends = fps.copy(), ([], [])
-    while left.size:
+    left, ends = fps, ([], [])
+    while len(left):
         wave, left = left[:1], left[1:]
-        while wave.size and left.size:
-            parent = np.full(left.size, -1)
-            for at in range(0, wave.size, step):
+        while len(wave) and len(left):
+            parent = np.full(len(left), -1)
+            for at in range(0, len(wave), step):
                 open_ = np.flatnonzero(parent < 0)
-                near = np.bitwise_count(left[open_, None] ^ wave[None, at : at + step]) <= max_bits
+                near = _differ(left[open_, None], wave[None, at : at + step]) <= max_bits
                 hit = near.any(axis=1)
                 parent[open_[hit]] = near[hit].argmax(axis=1) + at
             got = parent >= 0
             ends[0].append(wave[parent[got]])
             ends[1].append(left[got])
             wave, left = left[got], left[~got]
-    empty = np.zeros(0, np.uint64)
-    return np.concatenate([empty, *ends[0]]), np.concatenate([empty, *ends[1]])
+    none = fps[:0]
+    return np.concatenate([none, *ends[0]]), np.concatenate([none, *ends[1]])
 
 
 def _links(keys: np.ndarray, fps: np.ndarray, max_bits: int) -> tuple[np.ndarray, np.ndarray]:
@@ -114,7 +203,7 @@ def _links(keys: np.ndarray, fps: np.ndarray, max_bits: int) -> tuple[np.ndarray
     sizes = np.diff(np.r_[heads, keys.size])
     two = heads[sizes == 2]
     a, b = fps[two], fps[two + 1]
-    near = np.bitwise_count(a ^ b) <= max_bits
+    near = _differ(a, b) <= max_bits
     ends = ([a[near]], [b[near]])
     for at, n in zip(heads[sizes > 2].tolist(), sizes[sizes > 2].tolist(), strict=True):
         x, y = _forest(fps[at : at + n], max_bits)
@@ -123,21 +212,23 @@ def _links(keys: np.ndarray, fps: np.ndarray, max_bits: int) -> tuple[np.ndarray
     return np.concatenate(ends[0]), np.concatenate(ends[1])
 
 
-def _verify(lists: DataFrame, max_bits: int) -> DataFrame:
-    """``(list, fp)`` to the verified links ``(i, j)`` of a spanning forest of each list."""
+def _verify(lists: DataFrame, shape: Shape) -> DataFrame:
+    """``(list, f0, ...)`` to the verified links ``(i, j)``, names of fingerprints, of a spanning forest of each list."""
+    max_bits, parts = shape.max_bits, shape.parts
 
     def run(batches):
-        held_k, held_f = np.zeros(0, np.int64), np.zeros(0, np.uint64)
+        held_k, held_f = np.zeros(0, np.int64), np.zeros((0, parts), np.uint64)
 
         def out(k, f):
-            a, b = _links(k, f, max_bits)
-            low, high = np.minimum(a, b), np.maximum(a, b)
-            pairs = np.unique(np.stack([low, high], axis=1), axis=0) if low.size else np.zeros((0, 2), np.uint64)
-            return pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(pairs[:, c]).view(np.int64)) for c in (0, 1)], names=["i", "j"])
+            a, b = (name_of(x) for x in _links(k, f, max_bits))
+            pairs = np.stack([np.minimum(a, b), np.maximum(a, b)], axis=1)
+            pairs = np.unique(pairs, axis=0) if len(pairs) else pairs
+            return pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(pairs[:, c])) for c in (0, 1)], names=["i", "j"])
 
         for batch in batches:
             k = np.concatenate([held_k, batch.column(0).to_numpy(zero_copy_only=False)])
-            f = np.concatenate([held_f, batch.column(1).to_numpy(zero_copy_only=False).view(np.uint64)])
+            f = np.stack([batch.column(1 + c).to_numpy(zero_copy_only=False).view(np.uint64) for c in range(parts)], axis=1)
+            f = np.concatenate([held_f, f])
             if not k.size:
                 continue
             cut = int(np.searchsorted(k, k[-1]))  # the last list may go on in the next batch
@@ -150,58 +241,86 @@ def _verify(lists: DataFrame, max_bits: int) -> DataFrame:
     return lists.mapInArrow(run, "i long, j long")
 
 
-def long_lists(fps: DataFrame, depth: int, block: int) -> DataFrame | None:
+def long_lists(fps: DataFrame, shape: Shape, block: int) -> DataFrame | None:
     """``(list, blocks)`` of the posting lists with more than ``block`` members, None if there is none.
 
-    Members of such a list have ``depth`` positional bytes that are that frequent
-    alone; the first count has at most 8 x 256 rows and usually ends the search.
+    Members of such a list have ``depth`` positional bytes, and pairs of them, that
+    are that frequent alone; both are counted first, in tables that do not grow with
+    the data (parts x 8 x 256 and parts x 28 x 65,536 rows), and usually end the search.
     """
-    each = F.explode(F.array(*[F.struct(F.lit(p).alias("p"), F.shiftrightunsigned("fp", 8 * p).bitwiseAND(F.lit(255)).alias("b")) for p in range(8)])).alias("t")
-    counts = fps.select(each).groupBy("t").count().where(F.col("count") > block).select("t.p", "t.b").collect()  # at most 2,048 rows
-    if len({r.p for r in counts}) < depth:
+    parts = _by_part(fps, shape)
+    byte = lambda p: F.shiftrightunsigned("f", 8 * p).bitwiseAND(F.lit(255))
+    each = F.explode(F.array(*[F.struct(F.lit(p).alias("p"), byte(p).alias("b")) for p in range(8)])).alias("t")
+    counts = parts.select("k", each).groupBy("k", "t").count().where(F.col("count") > block).select("k", "t.p", "t.b").collect()
+    frequent = {(k, p): [r.b for r in counts if (r.k, r.p) == (k, p)] for k in range(shape.parts) for p in range(8)}
+    if max(sum(bool(frequent[k, p]) for p in range(8)) for k in range(shape.parts)) < shape.depth:
         return None
-    frequent = {p: [r.b for r in counts if r.p == p] for p in range(8)}
-    inside = sum((F.shiftrightunsigned("fp", 8 * p).bitwiseAND(F.lit(255)).isin(frequent[p]).cast("int") if frequent[p] else F.lit(0) for p in range(8)), F.lit(0))
-    sizes = postings(fps.where(inside >= depth), depth).groupBy("list").count()
+    inside = F.lit(0)
+    for (k, p), bytes_ in frequent.items():
+        if bytes_:
+            inside = inside + ((F.col("k") == k) & byte(p).isin(bytes_)).cast("int")
+    likely = parts.where(inside >= shape.depth)
+    if shape.depth > 2:
+        pairs = materialize(postings(likely, shape, 2).groupBy("list").count().where(F.col("count") > block).select("list"), "pairs")
+        if not pairs.head(1):
+            return None
+    sizes = postings(likely, shape).groupBy("list").count()
     found = materialize(sizes.where(F.col("count") > block).select("list", F.ceil(F.col("count") / block).cast("int").alias("blocks")), "long")
     return found if found.head(1) else None
 
 
-def links(fps: DataFrame, max_bits: int = 4, block: int = 4096) -> DataFrame:
-    """Distinct fingerprints ``(fp)`` to links ``(i, j)``: all verified, and enough to connect every component."""
-    if not 0 <= max_bits <= 7:
-        raise ValueError("positional bytes guarantee a shared one for 0 to 7 differing bits")
-    depth = 8 - max_bits
-    index = postings(fps, depth)
-    many = long_lists(fps, depth, block)
+def links(fps: DataFrame, shape: Shape, block: int = 4096) -> DataFrame:
+    """Distinct fingerprints ``(f0, ...)`` to links ``(i, j)`` of their names: all verified, and enough to connect every component."""
+    index = postings(_by_part(fps, shape), shape)
+    many = long_lists(fps, shape, block)
     if many is not None:
         # Each member goes to every pair of blocks that holds its own, so no task gets more than two blocks.
-        joined = index.join(many, "list", "left").withColumn("own", F.when(F.col("blocks").isNotNull(), F.pmod(F.xxhash64("fp", F.lit(7)), F.col("blocks")).cast("int")))
+        own = F.pmod(F.xxhash64(*shape.columns, F.lit(7)), F.col("blocks")).cast("int")
+        joined = index.join(many, "list", "left").withColumn("own", F.when(F.col("blocks").isNotNull(), own))
         spread = joined.withColumn("other", F.explode(F.when(F.col("blocks").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), F.col("blocks") - 1))))
         named = F.when(F.col("blocks").isNull(), F.col("list")).otherwise(F.xxhash64("list", F.least("own", "other"), F.greatest("own", "other")))
-        index = spread.select(named.alias("list"), "fp")
+        index = spread.select(named.alias("list"), *shape.columns)
     partitions = int(fps.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return _verify(index.repartition(partitions, "list").sortWithinPartitions("list"), max_bits).distinct()
-
+    return _verify(index.repartition(partitions, "list").sortWithinPartitions("list"), shape).distinct()
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 4, max_bits: int = 4, block: int = 4096) -> DataFrame:
-    """``(doc_id, fp, component_id)`` for every row of ``docs``; equal fingerprints link, component_id is the smallest doc_id."""
-    marked = materialize(fingerprints(docs, id_col, text_col, width), "fingerprints")
-    fps = materialize(marked.groupBy("fp").agg(F.min("doc_id").alias("first")), "distinct")
-    solved = hook_shortcut(links(only(fps, "fp"), max_bits, block))
-    rooted = fps.join(solved.select(F.col("v").alias("fp"), "comp"), "fp", "left").select("fp", "first", F.coalesce("comp", "fp").alias("comp"))
-    rooted = materialize(rooted, "rooted")
-    smallest = rooted.groupBy("comp").agg(F.min("first").alias("component_id"))
-    classes = rooted.join(smallest, "comp").select("fp", "component_id")
-    return marked.join(classes, "fp").select("doc_id", "fp", "component_id")
 
+def near_duplicates(docs: DataFrame, shapes: tuple[Shape, ...] = (NARROW,), id_col: str = "doc_id", text_col: str = "text", block: int = 4096) -> DataFrame:
+    """``(doc_id, s0, ..., component_id)`` for every row of ``docs``.
 
-def keep_one(docs: DataFrame, width: int = 4, max_bits: int = 4) -> DataFrame:
+    Rows link by equal fingerprints or linked ones, under any of the shapes;
+    component_id is the smallest doc_id that can be reached.
+    """
+    marked = materialize(fingerprints(docs, list(shapes), id_col, text_col), "fingerprints")
+    out, class_of = marked, None
+    for k, shape in enumerate(shapes):
+        key = F.col(f"s{k}")
+        fps = materialize(marked.groupBy(key.alias("s")).agg(F.min("doc_id").alias("first")).select("s.*", "first"), "distinct")
+        solved = hook_shortcut(links(fps.select(*shape.columns), shape, block))
+        rooted = fps.join(solved.select(F.col("v").alias("fp"), "comp"), "fp", "left").select("fp", "first", F.coalesce("comp", "fp").alias("comp"))
+        rooted = materialize(rooted, "rooted")
+        smallest = rooted.groupBy("comp").agg(F.min("first").alias("class"))
+        classes = rooted.join(smallest, "comp").select(F.col("fp").alias("_fp"), F.col("class").alias(f"c{k}"))
+        out = out.join(classes, out[f"s{k}.fp"] == classes["_fp"]).drop("_fp")
+    if len(shapes) > 1:
+        # Classes of two shapes that share a document are one.
+        out = materialize(out, "classes")
+        bonds = None
+        for k in range(len(shapes)):
+            own = out.select(F.col("doc_id").alias("i"), F.col(f"c{k}").alias("j")).where("i <> j")
+            bonds = own if bonds is None else bonds.unionByName(own)
+        merged = hook_shortcut(bonds).select(F.col("v").alias("_v"), "comp")
+        out = out.join(merged, out["doc_id"] == merged["_v"], "left").withColumn("component_id", F.coalesce("comp", "doc_id"))
+    else:
+        out = out.withColumn("component_id", F.col("c0"))
+    return out.select("doc_id", *[f"s{k}" for k in range(len(shapes))], "component_id")
+
+
+def keep_one(docs: DataFrame, shapes: tuple[Shape, ...] = (NARROW,)) -> DataFrame:
     """The rows of ``docs`` without near-duplicates: of each component the document with the smallest id.
 
     Repeated rows of that id keep one row; rows without an id are kept, as nothing names them.
     """
-    classes = near_duplicates(docs, width=width, max_bits=max_bits)
+    classes = near_duplicates(docs, shapes)
     kept = classes.where("doc_id = component_id").select("doc_id").distinct()
     named = docs.where("doc_id is not null").join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"])
     return named.select(*docs.columns).unionByName(docs.where("doc_id is null"))
