@@ -67,17 +67,25 @@ class PieceCounter:
         self.tok = load(path)
         self.merge = self.tok.model.tokenize
         self.whole = whole_tokens(self.tok)
+        self.space = SIGNS[0x20]
         special = [t.content for t in self.tok.get_added_tokens_decoder().values()]
         self.at_special = re.compile("|".join(map(re.escape, special))) if special else None
         self.pieces = Memo(self.piece, 300_000)
         self.first, self.after_space = Memo(self.part), Memo(lambda x: self.part(" " + x))
 
     def piece(self, piece: str) -> int:
-        shown = spelled(piece)
+        shown = piece.replace(" ", self.space) if piece.isascii() else spelled(piece)
         return 1 if shown in self.whole else len(self.merge(shown))
 
     def part(self, text: str) -> int:
         """Tokens of a text without special strings."""
+        word = text[text[:1] == " " :]
+        if word.isascii():
+            # The common shapes, a word and a word with a sign after it, need no pattern.
+            if word.isalpha():
+                return self.pieces[text]
+            if word[:-1].isalpha() and word[-1] in ".,;:!?":
+                return self.pieces[text[:-1]] + self.pieces[text[-1]]
         if SIMPLE.fullmatch(text):
             return sum(map(self.pieces.__getitem__, BYTE_PIECES.findall(text)))
         found = 0
@@ -120,16 +128,35 @@ class WordEncoder:
         self.tok = load(path)
         self.merge = self.tok.model.tokenize
         self.end = np.array([end_id], "<u4").tobytes()
+        self.names = [k.to_bytes(4, "little") for k in range(self.tok.get_vocab_size())]
         self.runs, self.pieces = Memo(self.run), Memo(self.piece, 300_000)
 
     def piece(self, piece: str) -> bytes:
-        return b"".join([t.id.to_bytes(4, "little") for t in self.merge(spelled(piece))])
+        """Ids of a pre-token in lower case."""
+        names = self.names
+        return b"".join([names[t.id] for t in self.merge(piece if piece.isascii() else spelled(piece))])
 
     def run(self, text: str) -> bytes:
+        low = text.lower()
+        if low.isascii() or self.latin(low):
+            # The common shapes, a word and a word with a sign after it, need no pattern.
+            if low.isalpha():
+                return self.pieces[low]
+            if low[:-1].isalpha() and low[-1] in ".,;:!?":
+                return self.pieces[low[:-1]] + self.pieces[low[-1]]
         if SIMPLE.fullmatch(text) and "<|" not in text:
-            return b"".join(map(self.pieces.__getitem__, WORD_PIECES.findall(text.lower())))
+            return b"".join(map(self.pieces.__getitem__, WORD_PIECES.findall(low)))
         return self.whole(text)
 
+    @staticmethod
+    def latin(text: str) -> bool:
+        """Whether all characters are below U+0100; letters among these are stable under the normaliser."""
+        try:
+            text.encode("latin-1")
+        except UnicodeEncodeError:
+            return False
+        return True
+
     def whole(self, text: str) -> bytes:
         return np.array(self.tok.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
