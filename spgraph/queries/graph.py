@@ -487,7 +487,7 @@ def members_of_forums(spark, d):
 
 
 def _loop(spark, d):
-    return _communities(spark, d, None, datetime.date(1997, 6, 1), 2, "loop")
+    return _communities(spark, d, None, datetime.date(1998, 6, 1), 2, "loop")
 
 
-query(_communities_sql("1997-06-01", 2, None), "communities_loop")(_loop)
+query(_communities_sql("1998-06-01", 2, None), "communities_loop")(_loop)
