@@ -1 +1 @@
-"""Subpackage of spgraph."""
+"""Given tables, delimited and JSON text, and the worlds built from them."""
