@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Callable, Hashable
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -28,7 +30,7 @@ class Memo(dict):
     memory only, as a forgotten key is computed again.
     """
 
-    def __init__(self, compute: Callable[[Hashable], object], bound: int = 250_000):
+    def __init__(self, compute: Callable[[Hashable], object], bound: int = 200_000):
         super().__init__()
         self.compute, self.bound, self.older = compute, bound, {}
 
@@ -42,3 +44,19 @@ class Memo(dict):
                 self.clear()
             self[key] = found
         return found
+
+
+def trimmed(run: Callable) -> Callable:
+    """``run`` over Arrow batches, giving freed memory back to the system at the end of each partition.
+
+    Python workers live on between stages, next to a JVM that needs the memory.
+    """
+
+    def whole(batches):
+        yield from run(batches)
+        pa.default_memory_pool().release_unused()
+        trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+        if trim is not None:
+            trim(0)
+
+    return whole

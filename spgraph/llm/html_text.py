@@ -21,6 +21,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from spgraph.llm.common import trimmed
+
 DEPTH = 256
 #: Longer lines of a cell do not widen its column; they are emitted whole all the same.
 ALIGN = 80
@@ -569,4 +571,4 @@ def extract(pages: DataFrame, id_col: str = "page_id", html_col: str = "html") -
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([title(x) for x in pages_], pa.string()), pa.array([render(x) for x in pages_], pa.string())], names=["page_id", "title", "text"])
 
     rows = pages.select(F.col(id_col).alias("page_id"), F.col(html_col).alias("html"))
-    return rows.mapInArrow(run, f"page_id {rows.schema['page_id'].dataType.simpleString()}, title string, text string")
+    return rows.mapInArrow(trimmed(run), f"page_id {rows.schema['page_id'].dataType.simpleString()}, title string, text string")

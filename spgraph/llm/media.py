@@ -29,6 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from spgraph.llm.common import trimmed
 from spgraph.llm.html_text import BLOCK, SPACE, Node, Renderer, parse
 from spgraph.storage import materialize
 
@@ -79,7 +80,7 @@ def store(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
 
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("binary").alias("data"))
     kind = rows.schema["doc_id"].dataType.simpleString()
-    return materialize(rows.mapInArrow(run, f"doc_id {kind}, n_bytes long, digest string, media binary"), "media")
+    return materialize(rows.mapInArrow(trimmed(run), f"doc_id {kind}, n_bytes long, digest string, media binary"), "media")
 
 
 def read_back(media: DataFrame) -> DataFrame:
@@ -97,7 +98,7 @@ def read_back(media: DataFrame) -> DataFrame:
 
     names = ["digest", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
     kinds = "digest string, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
-    facts = media.select("digest", "media").mapInArrow(run, kinds)
+    facts = media.select("digest", "media").mapInArrow(trimmed(run), kinds)
     return facts.groupBy("digest").agg(*[F.min(c).alias(c) for c in names[1:]])  # equal for equal digests
 
 
@@ -157,7 +158,7 @@ def sequences(pages: DataFrame, id_col: str = "page_id", html_col: str = "html")
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([items(x) for x in batch.column(1).to_pylist()], kind)], names=["id", "items"])
 
     rows = pages.select(F.col(id_col).alias("id"), F.col(html_col).alias("html"))
-    return rows.mapInArrow(run, f"id {rows.schema['id'].dataType.simpleString()}, items array<{ITEM}>")
+    return rows.mapInArrow(trimmed(run), f"id {rows.schema['id'].dataType.simpleString()}, items array<{ITEM}>")
 
 
 def resolve(sequence: DataFrame, facts: DataFrame) -> DataFrame:

@@ -27,6 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from spgraph.llm.common import trimmed
 from spgraph.llm.tokens import word_encoder
 from spgraph.storage import materialize
 
@@ -52,7 +53,7 @@ def cut_pieces(docs: DataFrame, tokenizer: str, capacity: int = 4096, end_id: in
             yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(own, pa.int64())), *arrays], names=names)
 
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    return rows.mapInArrow(run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, {kind}")
+    return rows.mapInArrow(trimmed(run), f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, {kind}")
 
 
 class Plan:
@@ -190,7 +191,7 @@ def pack(pieces: DataFrame, capacity: int = 4096, salts: int | None = None) -> D
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(sequence), pa.array(plan_runs[at, 3])], names=[*columns, "sequence_id", "offset"])
 
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in pieces.schema)
-    return placed.mapInArrow(run, f"{kinds}, sequence_id long, offset long")
+    return placed.mapInArrow(trimmed(run), f"{kinds}, sequence_id long, offset long")
 
 
 def pack_documents(docs: DataFrame, tokenizer: str, capacity: int = 4096, end_id: int = 1) -> DataFrame:

@@ -37,6 +37,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from spgraph.llm.common import trimmed
 from spgraph.components import hook_shortcut
 from spgraph.storage import materialize
 
@@ -145,7 +146,7 @@ def fingerprints(docs: DataFrame, shapes: list[Shape], id_col: str = "doc_id", t
 
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("binary").alias("data"))
     kind = rows.schema["doc_id"].dataType.simpleString()
-    return rows.mapInArrow(run, ", ".join([f"doc_id {kind}", *(f"s{k} {x}" for k, x in enumerate(kinds))]))
+    return rows.mapInArrow(trimmed(run), ", ".join([f"doc_id {kind}", *(f"s{k} {x}" for k, x in enumerate(kinds))]))
 
 
 def masks(depth: int) -> list[int]:
@@ -238,7 +239,7 @@ def _verify(lists: DataFrame, shape: Shape) -> DataFrame:
         if held_k.size:
             yield out(held_k, held_f)
 
-    return lists.mapInArrow(run, "i long, j long")
+    return lists.mapInArrow(trimmed(run), "i long, j long")
 
 
 def long_lists(fps: DataFrame, shape: Shape, block: int) -> DataFrame | None:

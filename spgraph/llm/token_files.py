@@ -23,6 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from spgraph.llm.common import trimmed
 from spgraph.llm.files import Writer, local_path, mapped
 from spgraph.llm.tokens import load, word_encoder
 from spgraph.storage import new_path
@@ -53,7 +54,7 @@ def encode(docs: DataFrame, tokenizer: str, end_id: int = 1, id_col: str = "doc_
             shard = np.where(keys.is_null().to_numpy(zero_copy_only=False), edges.size, np.searchsorted(edges, keys.fill_null(0).to_numpy(zero_copy_only=False), "right"))
             yield pa.RecordBatch.from_arrays([keys, pa.array(shard.astype(np.int32)), pa.array(ids, pa.binary())], names=["doc_id", "shard", "ids"])
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, "doc_id long, shard int, ids binary")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(trimmed(run), "doc_id long, shard int, ids binary")
 
 
 def write_tokens(docs: DataFrame, tokenizer: str, path: str | None = None, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", shards: int | None = None) -> str:
@@ -89,7 +90,7 @@ def write_tokens(docs: DataFrame, tokenizer: str, path: str | None = None, end_i
 
     encoded = encode(docs, tokenizer, end_id, id_col, text_col, dtype, bounds)
     placed = encoded.repartitionById(len(bounds) + 1, F.col("shard")).sortWithinPartitions(F.col("shard"), F.col("doc_id").asc_nulls_last(), "ids")
-    made = {r.shard: r for r in placed.mapInArrow(write, "shard int, docs long, tokens long").collect()}  # one row a shard
+    made = {r.shard: r for r in placed.mapInArrow(trimmed(write), "shard int, docs long, tokens long").collect()}  # one row a shard
     order = sorted(made)
     bases = [0, *accumulate(made[k].tokens for k in order)]
     manifest = {"dtype": dtype, "shards": order, "docs": [made[k].docs for k in order], "bases": bases}
@@ -143,4 +144,4 @@ def read_tokens(spark: SparkSession, path: str, with_ids: bool = False) -> DataF
                         columns.append(pa.array([x.astype(np.int32) for x in own], pa.list_(pa.int32())))
                     yield pa.RecordBatch.from_arrays(columns, names=[x.split()[0] for x in kind.split(", ")])
 
-    return spark.range(0, len(shards), 1, max(1, len(shards))).mapInArrow(read, kind)
+    return spark.range(0, len(shards), 1, max(1, len(shards))).mapInArrow(trimmed(read), kind)

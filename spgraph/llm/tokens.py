@@ -16,14 +16,13 @@ from spgraph.llm.common import Memo
 
 #: Characters that Python's ``str`` methods take for white space and the tokenizers' patterns do not.
 NOT_SPACE = re.compile("[\x1c-\x1f]")
-#: Letters for which the short way below is proven, and a text of these, ASCII digits and ASCII signs only.
+#: Letters for which the short way below is proven; texts of these, ASCII digits, signs and white space are simple.
 LETTERS = "A-Za-zÀ-ÖØ-öø-ÿ"
-SIMPLE = re.compile(rf" ?[!-~{LETTERS}]+")
-#: The pre-tokenizers' patterns, narrowed to such texts.
-BYTE_PIECES = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d| ?[{LETTERS}]+| ?[0-9]+| ?[^\s0-9{LETTERS}]+")
-WORD_PIECES = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{LETTERS}]+|[0-9]|[^\s0-9{LETTERS}]+")
-#: White space that may not be counted sign by sign: all but single spaces and one or two line ends before a word.
-JOINED_SPACE = re.compile(r"[^\S\n ]| [ \n]|\n\n[ \n]|\n\n\Z| \Z")
+LOWER = "a-zß-öø-ÿ"
+NOT_SIMPLE = re.compile(rf"[^ \t\n\x0b\x0c\r!-~{LETTERS}]")
+#: The pre-tokenizers' patterns, narrowed to simple texts; the commonest alternatives first, as they exclude each other.
+BYTE_PIECES = re.compile(rf" ?[{LETTERS}]+| ?[0-9]+|'(?:s|t|re|ve|m|ll|d)| ?[^\s0-9{LETTERS}]+|\s+(?!\S)|\s+")
+WORD_PIECES = re.compile(rf"[{LOWER}]+|[0-9]|'(?:s|t|re|ve|m|ll|d)|[^\s0-9{LOWER}]+")
 
 
 def load(path: str) -> Tokenizer:
@@ -58,55 +57,27 @@ def whole_tokens(tok: Tokenizer) -> frozenset[str]:
 class PieceCounter:
     """Counts tokens of a byte-level vocabulary: one for each pre-token that is a whole token, merges for the rest.
 
-    A space followed by a non-space always starts a pre-token and a line end
-    before a word is one, so a text may be cut there and the counts of the parts
-    remembered.
+    Simple texts are cut by a narrowed pattern, others by the library's own
+    pre-tokenizer; what a pre-token counts is remembered.
     """
 
     def __init__(self, path: str):
         self.tok = load(path)
         self.merge = self.tok.model.tokenize
         self.whole = whole_tokens(self.tok)
-        self.space = SIGNS[0x20]
         special = [t.content for t in self.tok.get_added_tokens_decoder().values()]
         self.at_special = re.compile("|".join(map(re.escape, special))) if special else None
-        self.pieces = Memo(self.piece, 300_000)
-        self.first, self.after_space = Memo(self.part), Memo(lambda x: self.part(" " + x))
+        self.pieces, self.spelled = Memo(lambda piece: self.tokens(spelled(piece))), Memo(self.tokens)
 
-    def piece(self, piece: str) -> int:
-        shown = piece.replace(" ", self.space) if piece.isascii() else spelled(piece)
+    def tokens(self, shown: str) -> int:
+        """Tokens of a pre-token as the vocabulary spells it."""
         return 1 if shown in self.whole else len(self.merge(shown))
 
-    def part(self, text: str) -> int:
-        """Tokens of a text without special strings."""
-        word = text[text[:1] == " " :]
-        if word.isascii():
-            # The common shapes, a word and a word with a sign after it, need no pattern.
-            if word.isalpha():
-                return self.pieces[text]
-            if word[:-1].isalpha() and word[-1] in ".,;:!?":
-                return self.pieces[text[:-1]] + self.pieces[text[-1]]
-        if SIMPLE.fullmatch(text):
-            return sum(map(self.pieces.__getitem__, BYTE_PIECES.findall(text)))
-        found = 0
-        for shown, _ in self.tok.pre_tokenizer.pre_tokenize_str(text):
-            found += 1 if shown in self.whole else len(self.merge(shown))
-        return found
-
     def plain(self, text: str) -> int:
-        if not text:
-            return 0
-        first, after = self.first.__getitem__, self.after_space.__getitem__
-        if JOINED_SPACE.search(text) or NOT_SPACE.search(text):
-            # Cut only where a single space stands between two signs that are no space.
-            cut = re.split(r"(?<=[!-~]) (?=[!-~])", text)
-            return first(cut[0]) + sum(map(after, cut[1:]))
-        lines = text.split("\n")
-        found = (len(lines) - 1) * first("\n") if len(lines) > 1 else 0
-        for line in lines:
-            words = line.split(" ")
-            found += (first(words[0]) if words[0] else 0) + sum(map(after, words[1:]))
-        return found
+        """Tokens of a text without special strings."""
+        if NOT_SIMPLE.search(text):
+            return sum(self.spelled[shown] for shown, _ in self.tok.pre_tokenizer.pre_tokenize_str(text))
+        return sum(map(self.pieces.__getitem__, BYTE_PIECES.findall(text)))
 
     def count(self, text: str | None) -> int:
         if not text:
@@ -118,10 +89,12 @@ class PieceCounter:
 
 
 class WordEncoder:
-    """Ids of a vocabulary whose pre-tokens never hold white space: each run of non-space is encoded once and remembered.
+    """Ids of a vocabulary whose pre-tokens never hold white space.
 
-    The normaliser maps white space to white space and nothing composes with it,
-    so a text's ids are the ids of its runs, one after the other.
+    Simple texts are cut into pre-tokens by a narrowed pattern, and the ids of a
+    pre-token are remembered.  Of other texts each run of non-space is encoded by
+    the library and remembered: the normaliser maps white space to white space and
+    nothing composes with it, so a text's ids are those of its runs.
     """
 
     def __init__(self, path: str, end_id: int = 1):
@@ -129,7 +102,7 @@ class WordEncoder:
         self.merge = self.tok.model.tokenize
         self.end = np.array([end_id], "<u4").tobytes()
         self.names = [k.to_bytes(4, "little") for k in range(self.tok.get_vocab_size())]
-        self.runs, self.pieces = Memo(self.run), Memo(self.piece, 300_000)
+        self.pieces, self.runs = Memo(self.piece), Memo(self.run, 50_000)
 
     def piece(self, piece: str) -> bytes:
         """Ids of a pre-token in lower case."""
@@ -137,26 +110,10 @@ class WordEncoder:
         return b"".join([names[t.id] for t in self.merge(piece if piece.isascii() else spelled(piece))])
 
     def run(self, text: str) -> bytes:
-        low = text.lower()
-        if low.isascii() or self.latin(low):
-            # The common shapes, a word and a word with a sign after it, need no pattern.
-            if low.isalpha():
-                return self.pieces[low]
-            if low[:-1].isalpha() and low[-1] in ".,;:!?":
-                return self.pieces[low[:-1]] + self.pieces[low[-1]]
-        if SIMPLE.fullmatch(text) and "<|" not in text:
-            return b"".join(map(self.pieces.__getitem__, WORD_PIECES.findall(low)))
+        if "<|" not in text and not NOT_SIMPLE.search(text):
+            return b"".join(map(self.pieces.__getitem__, WORD_PIECES.findall(text.lower())))
         return self.whole(text)
 
-    @staticmethod
-    def latin(text: str) -> bool:
-        """Whether all characters are below U+0100; letters among these are stable under the normaliser."""
-        try:
-            text.encode("latin-1")
-        except UnicodeEncodeError:
-            return False
-        return True
-
     def whole(self, text: str) -> bytes:
         return np.array(self.tok.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
@@ -164,6 +121,8 @@ class WordEncoder:
         """Little-endian unsigned 32-bit ids of the text, and the end id."""
         if not text:
             return self.end
+        if "<|" not in text and not NOT_SIMPLE.search(text):
+            return b"".join(map(self.pieces.__getitem__, WORD_PIECES.findall(text.lower()))) + self.end
         if NOT_SPACE.search(text):
             return self.whole(text) + self.end
         return b"".join(map(self.runs.__getitem__, text.split())) + self.end

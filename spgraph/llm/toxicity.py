@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from spgraph.llm.common import Memo
+from spgraph.llm.common import Memo, trimmed
 from spgraph.storage import materialize
 
 BITS = 22
@@ -138,7 +138,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = 6000, max_terms: in
             found = [sorted({t for run in set((x or "").split()) for t in terms(run)}) for x in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.list_(pa.int32()))], names=["label", "terms"])
 
-    rows = materialize(texts.select("label", "text").mapInArrow(hashed, "label int, terms array<int>"), "terms")
+    rows = materialize(texts.select("label", "text").mapInArrow(trimmed(hashed), "label int, terms array<int>"), "terms")
     n = {r.label: r["count"] for r in rows.groupBy("label").count().collect()}
     if not n.get(0) or not n.get(1):
         return None
@@ -174,7 +174,7 @@ def score(docs: DataFrame, machine: Machine | None, id_col: str = "doc_id", text
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(1 / (1 + np.exp(-np.clip(raw, -30, 30))))], names=[*columns, "score"])
 
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
-    return docs.mapInArrow(run, f"{kinds}, score double")
+    return docs.mapInArrow(trimmed(run), f"{kinds}, score double")
 
 
 def held_out(id_col: str = "doc_id"):
