@@ -282,7 +282,8 @@ def links(fps: DataFrame, shape: Shape, block: int = 4096) -> DataFrame:
         named = F.when(F.col("blocks").isNull(), F.col("list")).otherwise(F.xxhash64("list", F.least("own", "other"), F.greatest("own", "other")))
         index = spread.select(named.alias("list"), *shape.columns)
     partitions = int(fps.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return _verify(index.repartition(partitions, "list").sortWithinPartitions("list"), shape).distinct()
+    # Members in one order in all lists, so that forests of overlapping lists share most of their links.
+    return _verify(index.repartition(partitions, "list").sortWithinPartitions("list", *shape.columns), shape).distinct()
 
 
 def near_duplicates(docs: DataFrame, shapes: tuple[Shape, ...] = (NARROW,), id_col: str = "doc_id", text_col: str = "text", block: int = 4096) -> DataFrame:
