@@ -128,8 +128,8 @@ def test_parameters_are_repeatable(spark, tiny):
 
 
 def test_late_rows_are_dropped(spark, tmp_path):
-    """Two files in order: the second holds rows older than the watermark that the first has set."""
-    rows = [(1, "2024-01-02 12:00:00"), (2, "2024-01-02 18:00:00"), (3, "2024-01-03 12:00:00")], [(4, "2024-01-01 01:00:00"), (5, "2024-01-03 13:00:00"), (6, "2024-01-05 00:00:00")], [(7, "2024-01-06 00:00:00")]
+    """Files in order: the third holds a row older than the watermark that the first has set (it filters from the next batch but one)."""
+    rows = [(1, "2024-01-02 12:00:00"), (2, "2024-01-02 18:00:00"), (3, "2024-01-03 12:00:00")], [(5, "2024-01-03 13:00:00")], [(4, "2024-01-01 01:00:00"), (6, "2024-01-05 00:00:00")], [(7, "2024-01-06 00:00:00")]
     for k, part in enumerate(rows):
         df = spark.createDataFrame([(i, t) for i, t in part], "event_id long, ts string").selectExpr("event_id", "cast(ts as timestamp) ts", "'a' event_type")
         df.coalesce(1).write.mode("append").parquet(str(tmp_path / f"in/{k}"))
