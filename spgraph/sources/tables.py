@@ -8,6 +8,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from spgraph.storage import new_path
+
 _SCHEMAS = {
     "region": "r_regionkey int, r_name string",
     "nation": "n_nationkey int, n_name string, n_regionkey int",
@@ -61,7 +63,8 @@ def write_clustered(edges: DataFrame, table: str, buckets: int, by: str = "i", o
 
     Buckets hold many tasks' rows unless they are dealt out first; the exchange here is paid once a load.
     """
-    edges.repartition(buckets, by).write.mode("overwrite").bucketBy(buckets, by).sortBy(by, order).format("parquet").saveAsTable(table)
+    path = new_path(edges.sparkSession, table)
+    edges.repartition(buckets, by).write.mode("overwrite").option("path", path).bucketBy(buckets, by).sortBy(by, order).format("parquet").saveAsTable(table)
     return edges.sparkSession.table(table)
 
 
