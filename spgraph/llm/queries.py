@@ -64,8 +64,59 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op8_mixing": OP8, "op10_topk": OP10}
-
+    return {"op4_url_lm": op4_sql(), "op8_mixing": OP8, "op10_topk": OP10}
+
+
+def op4_sql() -> str:
+    """The URL filter: rules, the two models order by order, scores, the calibrated cut."""
+    orders, last = "", "SELECT gram, CAST(1.0 / 40 AS DOUBLE) AS pa, CAST(1.0 / 40 AS DOUBLE) AS pb FROM c"
+    for k in range(1, 5):
+        least = 1 if k == 1 else 4
+        orders += f"""
+n{k} AS (SELECT right(gram, {k}) AS g, sum(na) AS na, sum(nb) AS nb FROM c GROUP BY 1),
+w{k} AS (SELECT *, sum(na) OVER v AS ca, sum(nb) OVER v AS cb, sum(CAST(na > 0 AS INTEGER)) OVER v AS ta, sum(CAST(nb > 0 AS INTEGER)) OVER v AS tb
+  FROM n{k} WINDOW v AS (PARTITION BY left(g, {k - 1}))),
+p{k} AS MATERIALIZED (SELECT gram, CASE WHEN ca >= {least} THEN (CAST(na AS DOUBLE) + CAST(ta AS DOUBLE) * pa) / CAST(ca + ta AS DOUBLE) ELSE pa END AS pa,
+  CASE WHEN cb >= {least} THEN (CAST(nb AS DOUBLE) + CAST(tb AS DOUBLE) * pb) / CAST(cb + tb AS DOUBLE) ELSE pb END AS pb
+  FROM ({last}) o JOIN w{k} ON right(o.gram, {k}) = w{k}.g),"""
+        last = f"SELECT gram, pa, pb FROM p{k}"
+    return OP4.replace("-- orders", orders)
+
+
+OP4 = r"""
+WITH s AS (
+  SELECT row_number() OVER () AS row, page_id, coalesce(url, '') AS url,
+         translate(coalesce(regexp_extract(url, '^.*?://([^/?#]*)([^?#]*)', 1, 's'), ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host,
+         coalesce(regexp_extract(url, '^.*?://([^/?#]*)([^?#]*)', 2, 's'), '') AS path
+  FROM pages),
+r AS MATERIALIZED (
+  SELECT *, CASE WHEN (host = 'example.net' OR host LIKE '%.example.net') AND path LIKE '/en/%' THEN 'example.net/en/'
+                 WHEN (host = 'example.com' OR host LIKE '%.example.com') AND path LIKE '/de/%' THEN 'example.com/de/'
+                 WHEN (host = 'org' OR host LIKE '%.org') AND path LIKE '/fr/%' THEN 'org/fr/'
+                 WHEN (host = 'net' OR host LIKE '%.net') AND path LIKE '/%' THEN 'net/' END AS rule,
+         substr(md5(url), 1, 1) IN ('0', '1', '2') AS held,
+         '^^^' || regexp_replace(translate(url, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789', 'abcdefghijklmnopqrstuvwxyz0000000000'), '[^a-z/.:?&=_%#0-]', '~', 'g') || '$' AS txt
+  FROM s),
+f AS (SELECT *, CASE WHEN rule IN ('net/', 'example.com/de/') THEN 'block' WHEN rule IS NOT NULL THEN 'allow' END AS said FROM r),
+e AS MATERIALIZED (
+  SELECT row, said, held, unnest(list_transform(range(1, length(txt) - 2), lambda i: substr(txt, CAST(i AS INTEGER), 4))) AS gram FROM f),
+c AS MATERIALIZED (
+  SELECT gram, count(*) FILTER (WHERE said = 'allow' AND NOT held) AS na, count(*) FILTER (WHERE said = 'block' AND NOT held) AS nb FROM e GROUP BY gram),
+-- orders
+q AS (SELECT gram, CASE WHEN (SELECT max(na) FROM c) > 0 AND (SELECT max(nb) FROM c) > 0 THEN ln(pa) - ln(pb) ELSE 0 END AS ratio FROM p4),
+m AS MATERIALIZED (SELECT row, round(sum(ratio) / count(*), 9) AS score FROM e JOIN q USING (gram) GROUP BY row),
+b AS (
+  SELECT CAST(floor(greatest(least(score, 20), -20) * 100) AS BIGINT) AS bar, count(*) FILTER (WHERE said = 'allow') AS a, count(*) FILTER (WHERE said = 'block') AS b
+  FROM f JOIN m USING (row) WHERE held AND said IS NOT NULL GROUP BY 1),
+t AS (
+  SELECT bar, lag(bar) OVER w AS before, sum(a) OVER w - a AS below_a, sum(b) OVER w - b AS below_b, sum(a) OVER () AS a, sum(b) OVER () AS b
+  FROM b WINDOW w AS (ORDER BY bar)),
+k AS (SELECT CAST(below_a AS DOUBLE) / a + 1 - CAST(below_b AS DOUBLE) / b AS err, (before + 1 + bar) / 200.0 AS cut FROM t WHERE before IS NOT NULL AND a > 0 AND b > 0),
+z AS (SELECT cut, row_number() OVER (ORDER BY cut) - 1 AS n, count(*) OVER () AS many FROM k WHERE err <= (SELECT min(err) FROM k) + 1e-12)
+SELECT page_id, host, path, rule,
+       coalesce(said, CASE WHEN score >= coalesce((SELECT cut FROM z WHERE n = many // 2), 0) THEN 'allow' ELSE 'block' END) AS verdict
+FROM f JOIN m USING (row)
+"""
 
 OP8 = r"""
 WITH d AS (

@@ -6,7 +6,7 @@ of variable order, smoothed by interpolating each order with the next lower one,
 in the share that the context's number of different successors suggests; contexts
 seen less than ``min_context`` times are left to lower orders.  A URL's score is
 the difference of the two log-likelihoods by symbol.  The threshold is calibrated
-on every fifth example, held out of the counts.
+on three sixteenths of the examples, held out of the counts.
 
 Everything learnt is keyed by at most 40^4 four-symbol strings, so the joined
 table is bounded whatever the number of URLs.
@@ -114,7 +114,7 @@ def judge(pages: DataFrame, rules=RULES, min_context: int = 4, id_col: str = "pa
     split = pages.select(F.col(id_col).alias("page_id"), F.col(url_col).alias("url")).select("page_id", "url", host.alias("host"), path.alias("path"))
     rule, verdict = rule_of(F.col("host"), F.col("path"), rules)
     # Rows with one URL have one score; the URL's hash decides whether it is held out.
-    ruled = split.select("*", rule.alias("rule"), verdict.alias("said"), (F.crc32(F.coalesce("url", F.lit(""))) % 5 == 0).alias("held"), F.monotonically_increasing_id().alias("row"))
+    ruled = split.select("*", rule.alias("rule"), verdict.alias("said"), F.substring(F.md5(F.coalesce("url", F.lit(""))), 1, 1).isin("0", "1", "2").alias("held"), F.monotonically_increasing_id().alias("row"))
     ruled = materialize(ruled, "urls")
     each = ruled.select(F.explode(_grams(F.col("url"))).alias("gram"), (F.col("said").eqNullSafe("allow") & ~F.col("held")).cast("long").alias("allow"), (F.col("said").eqNullSafe("block") & ~F.col("held")).cast("long").alias("block"))
     counts = materialize(each.groupBy("gram").agg(F.sum("allow").alias("allow"), F.sum("block").alias("block")), "grams")
