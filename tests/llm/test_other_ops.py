@@ -111,7 +111,7 @@ def test_url_model_equals_brute_force_and_generalises(spark):
     counts = {s: {} for s in ("allow", "block")}
     for side, own in (("allow", good), ("block", bad)):
         for u in own:
-            if zlib.crc32(u.encode()) % 5:
+            if hashlib.md5(u.encode()).hexdigest()[0] not in "012":
                 for g in grams(u):
                     for k in range(1, 5):
                         counts[side][g[-k:]] = counts[side].get(g[-k:], 0) + 1
