@@ -128,10 +128,17 @@ def bidirectional(edges: DataFrame, v1: int, v2: int, max_level: int | None = No
     return bidirectional_pairs(edges, pairs, max_level, backward, trace).first().hops
 
 
-def msbfs(edges: DataFrame, sources: DataFrame, max_level: int | None = None, sr: Semiring = any_pair, trace: list | None = None) -> DataFrame:
-    """``(src, i, level)``: Boolean search from every source at once, a frontier matrix with a row for each source."""
+def msbfs(edges: DataFrame, sources: DataFrame, max_level: int | None = None, sr: Semiring = any_pair, orient: str = "rows", trace: list | None = None) -> DataFrame:
+    """``(src, i, level)``: Boolean search from every source at once.
+
+    ``rows`` multiplies a frontier with a row for each source by the matrix (along
+    the edges), ``columns`` the matrix by a frontier with a column for each source
+    (against them); on a symmetric matrix they are the same.
+    """
+    if orient not in ("rows", "columns"):
+        raise ValueError("orient must be rows or columns")
     level, rounds = 0, Rounds(edges.sparkSession, "msbfs")
-    edges = edges.select("i", "j")
+    edges = edges.select("i", "j") if orient == "rows" else edges.select(F.col("j").alias("i"), F.col("i").alias("j"))
     frontier = rounds.add(sources.select("i").where("i is not null").distinct().select(F.col("i").alias("src"), "i", F.lit(0).alias("level")))
     while max_level is None or level < max_level:
         level += 1

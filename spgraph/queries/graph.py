@@ -181,6 +181,12 @@ def msbfs_boolean(spark, d):
     return traverse.msbfs(w.knows, _nation3(w))
 
 
+@query(_msbfs_sql("SELECT src, i, level FROM b", 3))
+def msbfs_columns(spark, d):
+    w = Purchases(spark, d).load("knows")
+    return traverse.msbfs(w.knows, _nation3(w), max_level=3, orient="columns")
+
+
 @query(_msbfs_sql("SELECT src, i, level FROM b", 2))
 def msbfs_bounded(spark, d):
     w = Purchases(spark, d).load("knows")
