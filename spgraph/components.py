@@ -89,3 +89,45 @@ def label_spread(edges: DataFrame, vertices: DataFrame | None = None, trace: lis
         return out
     every = vertices.select("v").where("v is not null").distinct()
     return every.join(out, "v", "left").select("v", F.coalesce("comp", "v").alias("comp"))
+
+
+def contract(edges: DataFrame, trace: list | None = None) -> DataFrame:
+    """``edges(i, j)`` to ``(v, comp)`` of all vertices but each component's smallest, by contraction.
+
+    Every vertex hooks to its smallest smaller neighbour, the trees are shortcut to
+    their roots, and edges are replaced by the distinct edges between roots, until
+    none is left.  Edges are read once or twice in all, as only those between
+    different trees remain; use it where edges are many and components small or
+    dense, :func:`hook_shortcut` where they are few.
+    """
+    order = (F.least("i", "j").alias("i"), F.greatest("i", "j").alias("j"))
+    left = materialize(edges.where("i is not null and j is not null and i <> j").select(*order).distinct(), "edges")
+    rounds = []
+    while left.head(1):
+        parents = materialize(left.groupBy(F.col("j").alias("v")).agg(F.min("i").alias("p")), "parents")
+        jumps = 0
+        while True:
+            jumps += 1
+            above = parents.select(F.col("v").alias("p"), F.col("p").alias("g"))
+            higher = materialize(parents.join(above, "p", "left").select("v", F.coalesce("g", "p").alias("p"), F.col("g").isNotNull().alias("moved")), "parents")
+            moved = higher.where("moved").head(1)
+            drop(parents)
+            parents = higher
+            if not moved:
+                break
+        rounds.append(parents)
+        ends = [parents.select(F.col("v").alias(c), F.col("p").alias(f"p{c}")) for c in "ij"]
+        between = left.join(ends[1], "j").join(ends[0], "i", "left").select(F.coalesce("pi", "i").alias("i"), F.col("pj").alias("j")).where("i <> j")
+        after = materialize(between.select(*order).distinct(), "edges")
+        drop(left)
+        left = after
+        if trace is not None:
+            trace.append({"round": len(rounds), "jumps": jumps, "edges": left.count()})
+    if not rounds:
+        return left.select(F.col("j").alias("v"), F.col("i").alias("comp"))
+    # From the last round back: where a root went later is where its tree goes.
+    out = rounds[-1].select("v", F.col("p").alias("comp"))
+    for parents in reversed(rounds[:-1]):
+        later = out.select(F.col("v").alias("p"), "comp")
+        out = materialize(parents.join(later, "p", "left").select("v", F.coalesce("comp", "p").alias("comp")).unionByName(out), "components")
+    return out

@@ -144,6 +144,11 @@ def test_components(spark):
     trace_a, trace_b = [], []
     assert {r.v: r.comp for r in components.hook_shortcut(g, every, trace=trace_a).collect()} == want
     assert {r.v: r.comp for r in components.label_spread(g, every, trace=trace_b).collect()} == want
+    small = {r.v: r.comp for r in components.contract(g).collect()}
+    assert small == {v: c for v, c in want.items() if v != c}
+    assert components.contract(g.limit(0)).count() == 0
+    chain = spark.range(300).selectExpr("id as i", "id + 1 as j")
+    assert {r.comp for r in components.contract(chain).collect()} == {0} and components.contract(chain).count() == 300
     assert len(trace_a) < len(trace_b)  # shortcuts against one hop a round
     assert components.hook_shortcut(g.limit(0)).count() == 0
 
