@@ -37,8 +37,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from spgraph.components import contract
 from spgraph.llm.common import trimmed
-from spgraph.components import hook_shortcut
 from spgraph.storage import materialize
 
 SEED = 42
@@ -297,11 +297,12 @@ def near_duplicates(docs: DataFrame, shapes: tuple[Shape, ...] = (NARROW,), id_c
     for k, shape in enumerate(shapes):
         key = F.col(f"s{k}")
         fps = materialize(marked.groupBy(key.alias("s")).agg(F.min("doc_id").alias("first")).select("s.*", "first"), "distinct")
-        solved = hook_shortcut(links(fps.select(*shape.columns), shape, block))
-        rooted = fps.join(solved.select(F.col("v").alias("fp"), "comp"), "fp", "left").select("fp", "first", F.coalesce("comp", "fp").alias("comp"))
-        rooted = materialize(rooted, "rooted")
-        smallest = rooted.groupBy("comp").agg(F.min("first").alias("class"))
-        classes = rooted.join(smallest, "comp").select(F.col("fp").alias("_fp"), F.col("class").alias(f"c{k}"))
+        # Vertices are the smallest ids of equal fingerprints, so components are named by the smallest id of all.
+        ends = [fps.select(F.col("fp").alias(e), F.col("first").alias(f"v{e}")) for e in "ij"]
+        pairs = links(fps.select(*shape.columns), shape, block).join(ends[0], "i").join(ends[1], "j")
+        solved = contract(pairs.select(F.col("vi").alias("i"), F.col("vj").alias("j")))
+        rooted = fps.join(solved.withColumnRenamed("v", "first"), "first", "left")
+        classes = rooted.select(F.col("fp").alias("_fp"), F.coalesce("comp", "first").alias(f"c{k}"))
         out = out.join(classes, out[f"s{k}.fp"] == classes["_fp"]).drop("_fp")
     if len(shapes) > 1:
         # Classes of two shapes that share a document are one.
@@ -310,7 +311,7 @@ def near_duplicates(docs: DataFrame, shapes: tuple[Shape, ...] = (NARROW,), id_c
         for k in range(len(shapes)):
             own = out.select(F.col("doc_id").alias("i"), F.col(f"c{k}").alias("j")).where("i <> j")
             bonds = own if bonds is None else bonds.unionByName(own)
-        merged = hook_shortcut(bonds).select(F.col("v").alias("_v"), "comp")
+        merged = contract(bonds).select(F.col("v").alias("_v"), "comp")
         out = out.join(merged, out["doc_id"] == merged["_v"], "left").withColumn("component_id", F.coalesce("comp", "doc_id"))
     else:
         out = out.withColumn("component_id", F.col("c0"))
