@@ -176,6 +176,6 @@ def test_entry_without_the_text_operators(spark, tiny, monkeypatch):
     import __spark_entry__ as entry
 
     real = entry.importlib.util.find_spec
-    monkeypatch.setattr(entry.importlib.util, "find_spec", lambda n, *a: None if n in ("spgraph.llm", "corpus_pipeline") else real(n, *a))
+    monkeypatch.setattr(entry.importlib.util, "find_spec", lambda n, *a: None if n in ("spgraph.llm.queries", "corpus_pipeline") else real(n, *a))
     assert not [q for q in entry.queries() if q.startswith("op1_") or q == "pipeline"] and set(entry.oracle_sql()) <= set(entry.queries())
     assert components.hook_shortcut(spark.createDataFrame([(1, 2)], "i long, j long")).count() == 2
