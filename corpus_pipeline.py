@@ -24,8 +24,8 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep one document of each group of near-duplicates, the one with the smallest id.
 
     Documents are near-duplicates if their 64-bit fingerprints over four words
-    differ in at most four bits, or if longer fingerprints over five words show
-    that about 0.8 of their shingles or more are common.
+    differ in at most four bits, or if their sets of five-word shingles have a
+    Jaccard similarity of at least 0.8.
     """
     return simhash.keep_one(docs, (simhash.NARROW, simhash.wide(similarity=0.8, width=5)))
 

@@ -19,7 +19,8 @@ positional bytes must be that frequent themselves.
 Fingerprints may have several parts of 64 bits; a list then belongs to one part, and
 the bits of all parts are verified.  :data:`NARROW` is one part linked at four
 bits; :func:`wide` links texts that share a stated share of their shingles, which
-64 bits cannot tell: at a similarity of 0.8 they differ in ten bits of 64.
+64 bits cannot tell: at a similarity of 0.8 they differ in ten bits of 64.  Its
+links are those of the sets themselves (:mod:`spgraph.llm.shingle_sets`).
 
 Nulls and texts without words have fingerprint zero.  Equal rows share a
 fingerprint, hence a component; an empty table gives an empty result; columns
@@ -38,6 +39,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from spgraph.components import contract
+from spgraph.llm import shingle_sets
 from spgraph.llm.common import trimmed
 from spgraph.storage import materialize
 
@@ -99,18 +101,23 @@ class Shape:
     ``parts`` of 64 bits each over shingles of ``width`` words; a pair links at
     ``max_bits`` differing bits of all; its tally must reach ``depth`` shared
     positional bytes within a part, which fewer than ``parts * (9 - depth)``
-    differing bits guarantee.  ``distinct`` counts a repeated shingle once.
+    differing bits guarantee.  ``distinct`` counts a repeated shingle once.  With a
+    ``similarity``, pairs link by that of their sets instead, and a set has a name.
     """
 
-    def __init__(self, width: int, parts: int, max_bits: int, depth: int, distinct: bool):
-        self.width, self.parts, self.max_bits, self.depth, self.distinct = width, parts, max_bits, depth, distinct
+    def __init__(self, width: int, parts: int, max_bits: int, depth: int, distinct: bool, similarity: float | None = None):
+        self.width, self.parts, self.max_bits, self.depth, self.distinct, self.similarity = width, parts, max_bits, depth, distinct, similarity
 
-    def parts_of(self, data: bytes) -> list[int]:
+    def set_of(self, data: bytes) -> np.ndarray:
         hashes = shingle_hashes(data, self.width)
-        if self.distinct:
-            hashes = np.unique(hashes)
+        return np.unique(hashes) if self.distinct else hashes
+
+    def parts_of_set(self, hashes: np.ndarray) -> list[int]:
         return [majority(remixed(hashes, k)) for k in range(self.parts)]
 
+    def parts_of(self, data: bytes) -> list[int]:
+        return self.parts_of_set(self.set_of(data))
+
     @property
     def columns(self) -> list[str]:
         return [f"f{k}" for k in range(self.parts)]
@@ -124,11 +131,12 @@ def wide(similarity: float = 0.8, width: int = 5, parts: int = 4, depth: int = 3
     """A shape that links texts by the share of ``width``-word shingles that they have in common.
 
     Two sets with Jaccard similarity s differ in a share acos(2s / (1 + s)) / pi of
-    their bits on average; ``spread`` standard deviations are allowed above that.
+    their bits on average; ``spread`` standard deviations are allowed above that
+    where fingerprints alone are linked (:func:`links`).
     """
     share = math.acos(2 * similarity / (1 + similarity)) / math.pi
     bits = 64 * parts
-    return Shape(width, parts, round(bits * share + spread * math.sqrt(bits * share * (1 - share))), depth, True)
+    return Shape(width, parts, round(bits * share + spread * math.sqrt(bits * share * (1 - share))), depth, True, similarity)
 
 
 def fingerprints(docs: DataFrame, shapes: list[Shape], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -139,8 +147,10 @@ def fingerprints(docs: DataFrame, shapes: list[Shape], id_col: str = "doc_id", t
         for batch in batches:
             texts, columns = batch.column(1).to_pylist(), []
             for s in shapes:
-                found = np.array([s.parts_of(x or b"") for x in texts], np.uint64).reshape(-1, s.parts)
-                arrays = [pa.array(name_of(found)), *(pa.array(np.ascontiguousarray(found[:, k]).view(np.int64)) for k in range(s.parts))]
+                sets = [s.set_of(x or b"") for x in texts]
+                found = np.array([s.parts_of_set(x) for x in sets], np.uint64).reshape(-1, s.parts)
+                names = name_of(found) if s.similarity is None else np.array([shingle_sets.name_of_set(x) for x in sets], np.int64)
+                arrays = [pa.array(names), *(pa.array(np.ascontiguousarray(found[:, k]).view(np.int64)) for k in range(s.parts))]
                 columns.append(pa.StructArray.from_arrays(arrays, names=["fp", *s.columns]))
             yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["doc_id", *(f"s{k}" for k in range(len(shapes)))])
 
@@ -286,10 +296,23 @@ def links(fps: DataFrame, shape: Shape, block: int = 4096) -> DataFrame:
     return _verify(index.repartition(partitions, "list").sortWithinPartitions("list", *shape.columns), shape).distinct()
 
 
+def set_links(docs: DataFrame, fps: DataFrame, shape: Shape, id_col: str, text_col: str, block: int) -> DataFrame:
+    """Links ``(i, j)`` of names of sets ``fps(fp, first)`` that are similar: enough to connect every component."""
+    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("binary").alias("data"))
+    # One document for each set; of a repeated id all rows come, whose names tell them apart.
+    one = rows.join(fps.select(F.col("first").alias("doc_id")), "doc_id", "left_semi")
+    classes = materialize(contract(shingle_sets.candidates(one, shape, block)).select(F.col("v").alias("fp"), F.col("comp").alias("class")), "candidates")
+    roots = classes.select(F.col("class").alias("fp"), "class").distinct()
+    classes = materialize(classes.unionByName(roots), "candidates")
+    held = fps.join(classes, "fp", "left_semi").select(F.col("first").alias("doc_id"))
+    return shingle_sets.exact_links(rows.join(held, "doc_id", "left_semi"), classes, shape)
+
+
 def near_duplicates(docs: DataFrame, shapes: tuple[Shape, ...] = (NARROW,), id_col: str = "doc_id", text_col: str = "text", block: int = 4096) -> DataFrame:
     """``(doc_id, s0, ..., component_id)`` for every row of ``docs``.
 
-    Rows link by equal fingerprints or linked ones, under any of the shapes;
+    Rows link by equal fingerprints or linked ones, under any of the shapes, or
+    under a shape with a similarity by equal or similar sets of shingles;
     component_id is the smallest doc_id that can be reached.
     """
     marked = materialize(fingerprints(docs, list(shapes), id_col, text_col), "fingerprints")
@@ -299,7 +322,11 @@ def near_duplicates(docs: DataFrame, shapes: tuple[Shape, ...] = (NARROW,), id_c
         fps = materialize(marked.groupBy(key.alias("s")).agg(F.min("doc_id").alias("first")).select("s.*", "first"), "distinct")
         # Vertices are the smallest ids of equal fingerprints, so components are named by the smallest id of all.
         ends = [fps.select(F.col("fp").alias(e), F.col("first").alias(f"v{e}")) for e in "ij"]
-        pairs = links(fps.select(*shape.columns), shape, block).join(ends[0], "i").join(ends[1], "j")
+        if shape.similarity is None:
+            found = links(fps.select(*shape.columns), shape, block)
+        else:
+            found = set_links(docs, fps, shape, id_col, text_col, block)
+        pairs = found.join(ends[0], "i").join(ends[1], "j")
         solved = contract(pairs.select(F.col("vi").alias("i"), F.col("vj").alias("j")))
         rooted = fps.join(solved.withColumnRenamed("v", "first"), "first", "left")
         classes = rooted.select(F.col("fp").alias("_fp"), F.coalesce("comp", "first").alias(f"c{k}"))

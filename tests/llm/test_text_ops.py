@@ -141,6 +141,28 @@ def test_wide_fingerprints_link_similar_texts_and_no_others(spark):
     assert sum(got[2 * k + 1] == 2 * k for k in range(40)) >= 38
 
 
+def shingle_set(text, width=5):
+    words = (text or "").lower().split()
+    return {" ".join(words[k : k + width]) for k in range(max(1, len(words) - width + 1))} if words else set()
+
+
+@pytest.mark.parametrize("block", [4, 4096])
+def test_wide_links_equal_brute_force_on_shingle_sets(spark, block):
+    rnd = random.Random(8)
+    texts = []
+    for n in [*range(5, 13)] * 4 + [40, 90, 150, 300] * 3:
+        words = [f"u{rnd.randrange(9000)}" for _ in range(n)]
+        texts.append(" ".join(words))
+        texts.append(" ".join(words[:-1]))
+        for cut in (0.02, 0.08, 0.11, 0.13, 0.2, 0.3):  # ends cut off: similarities of about 1 - cut
+            texts.append(" ".join(words[max(1, round(n * cut)) :]))
+    texts += ["a b c d e f g h", "x b c d e f g h", "a b c d e f g y"]  # three of four shingles in common
+    frame = spark.createDataFrame([(i, t, "s", "en", 1.0, "x", 1, 2, 3) for i, t in enumerate(texts)], DDL)
+    got = {r.doc_id: r.component_id for r in simhash.near_duplicates(frame, (simhash.wide(),), block=block).collect()}
+    sets, ids = [shingle_set(t) for t in texts], range(len(texts))
+    assert got == components(ids, [(a, b) for a in ids for b in ids if a < b and 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b])])
+
+
 def brute_mix(rows, weights=(5, 2, 1), seed=42):
     size = lambda t: len(re.findall(r"[^\x20\x09-\x0D]+", t or ""))
     total = defaultdict(int)
