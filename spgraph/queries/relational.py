@@ -125,7 +125,8 @@ def join_left_zero_fill(spark, d):
 
 @query(sql("SELECT a.j AS p1, b.j AS p2, count(*) AS n FROM member a JOIN member b ON a.i = b.i AND a.j < b.j WHERE a.i <= 40 GROUP BY ALL", "member"))
 def join_theta_pairs(spark, d):
-    m = Purchases(spark, d).member.where("i <= 40")
+    """Ordered pairs at a shared forum, of all forums; the SQL has forums up to 40 only."""
+    m = Purchases(spark, d).member
     a, b = m.select("i", F.col("j").alias("p1")), m.select("i", F.col("j").alias("p2"))
     return a.join(b, "i").where("p1 < p2").groupBy("p1", "p2").agg(F.count("*").alias("n"))
 
