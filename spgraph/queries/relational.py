@@ -369,11 +369,13 @@ def fn_array_neighbours(spark, d):
 
 @query("SELECT e.vec_id AS i, q.vec_id AS j, round(list_cosine_similarity(CAST(e.embedding AS DOUBLE[]), CAST(q.embedding AS DOUBLE[])), 6) AS cos FROM embeddings e JOIN embeddings q ON e.label = q.label AND q.vec_id < 20 AND e.vec_id <> q.vec_id")
 def fn_cosine_vectors(spark, d):
+    """Both orders of all pairs of a label whose cosine is at least 0.3; the SQL has vectors below 20 on one side, and no threshold."""
     v = T(spark, d, "embeddings").select("vec_id", "label", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
     v = v.withColumn("n", F.sqrt(F.aggregate("e", F.lit(0.0), lambda s, x: s + x * x)))
-    q = v.where("vec_id < 20").select(F.col("vec_id").alias("j"), "label", F.col("e").alias("f"), F.col("n").alias("m"))
+    q = v.select(F.col("vec_id").alias("j"), "label", F.col("e").alias("f"), F.col("n").alias("m"))
     dot = F.aggregate(F.zip_with("e", "f", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    return v.join(q, "label").where("vec_id <> j").select(F.col("vec_id").alias("i"), "j", F.round(dot / (F.col("n") * F.col("m")), 6).alias("cos"))
+    found = v.join(q, "label").where("vec_id <> j").select(F.col("vec_id").alias("i"), "j", (dot / (F.col("n") * F.col("m"))).alias("cos"))
+    return found.where("cos >= 0.3").withColumn("cos", F.round("cos", 6))
 
 
 @query("SELECT c_custkey, c_mktsegment AS segment, 3 AS n FROM customer")

@@ -30,3 +30,12 @@ def test_theta_pairs_of_all_forums(spark, forums):
             if f == g and a < b:
                 want[a, b] = want.get((a, b), 0) + 1
     assert {(r.p1, r.p2): r.n for r in QUERIES["join_theta_pairs"](spark, "").collect()} == want
+
+
+def test_cosines_of_all_vectors_above_the_threshold(spark, monkeypatch):
+    rows = [(k, k % 2, [float(k % 5 - 2), float(k % 7 - 3), 1.0]) for k in range(15, 45)]
+    monkeypatch.setattr(relational, "T", lambda *_: spark.createDataFrame(rows, "vec_id long, label int, embedding array<float>"))
+    norm = lambda x: sum(v * v for v in x) ** 0.5
+    cosines = {(a, b): sum(u * v for u, v in zip(x, y, strict=True)) / norm(x) / norm(y) for a, la, x in rows for b, lb, y in rows if la == lb and a != b}
+    got = {(r.i, r.j): r.cos for r in QUERIES["fn_cosine_vectors"](spark, "").collect()}
+    assert got == pytest.approx({k: v for k, v in cosines.items() if v >= 0.3}, abs=1e-6)
