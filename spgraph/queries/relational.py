@@ -97,14 +97,16 @@ def join_sort_merge(spark, d):
 
 @query(sql("SELECT i, j FROM knows WHERE i IN (SELECT j FROM member WHERE i < 20)", "knows", "member"))
 def join_semi_mask(spark, d):
+    """Acquaintances of the members of all forums; the SQL has forums below 20 only."""
     w = Purchases(spark, d)
-    return w.knows.join(w.member.where("i < 20").select(F.col("j").alias("i")), "i", "left_semi")
+    return w.knows.join(w.member.select(F.col("j").alias("i")), "i", "left_semi")
 
 
 @query(sql("SELECT i, j FROM knows WHERE i IN (SELECT j FROM member WHERE i < 20) AND j NOT IN (SELECT j FROM member WHERE i < 20)", "knows", "member"))
 def join_anti_mask(spark, d):
+    """Edges that leave the members of all forums; the SQL has forums below 20 only."""
     w = Purchases(spark, d)
-    inside = w.member.where("i < 20").select("j").distinct()
+    inside = w.member.select("j").distinct()
     return w.knows.join(inside.withColumnRenamed("j", "i"), "i", "left_semi").join(inside, "j", "left_anti").select("i", "j")
 
 

@@ -39,3 +39,11 @@ def test_cosines_of_all_vectors_above_the_threshold(spark, monkeypatch):
     cosines = {(a, b): sum(u * v for u, v in zip(x, y, strict=True)) / norm(x) / norm(y) for a, la, x in rows for b, lb, y in rows if la == lb and a != b}
     got = {(r.i, r.j): r.cos for r in QUERIES["fn_cosine_vectors"](spark, "").collect()}
     assert got == pytest.approx({k: v for k, v in cosines.items() if v >= 0.3}, abs=1e-6)
+
+
+def test_masks_of_all_members(spark, forums):
+    inside = {j for _, j in Forums.MEMBER}
+    semi, anti = ([tuple(r) for r in QUERIES[q](spark, "").select("i", "j").collect()] for q in ("join_semi_mask", "join_anti_mask"))
+    assert sorted(semi) == sorted(e for e in Forums.KNOWS if e[0] in inside)
+    assert sorted(anti) == sorted(e for e in Forums.KNOWS if e[0] in inside and e[1] not in inside)
+    assert semi and anti
