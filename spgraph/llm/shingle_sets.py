@@ -72,16 +72,23 @@ def _may(a: np.ndarray, b: np.ndarray, s: Fraction) -> np.ndarray:
     return np.minimum(a, b) * s.denominator >= np.maximum(a, b) * s.numerator
 
 
-def similar(flat: np.ndarray, starts: np.ndarray, sizes: np.ndarray, s: Fraction):
+def similar(flat: np.ndarray, sizes: np.ndarray, s: Fraction):
     """``near`` for :func:`forest` on sets that lie one after the other in ``flat``."""
 
-    def near(v: int, left: np.ndarray) -> np.ndarray:
-        own = flat[starts[v] : starts[v] + sizes[v]]
-        at = np.minimum(np.searchsorted(own, flat), own.size - 1)
-        shared = np.add.reduceat(own[at] == flat, starts, dtype=np.int64)
-        return (shared * s.denominator >= (sizes + sizes[v] - shared) * s.numerator)[left]
-
-    return near
+    n, (_, ids, times) = sizes.size, np.unique(flat, return_inverse=True, return_counts=True)
+    order = np.argsort(ids, kind="stable")
+    order = order[times[ids[order]] > 1]  # the others are in one set only
+    ids, owner, shared = ids[order], np.repeat(np.arange(n), sizes)[order], np.zeros((n, n))
+    at = 0
+    while at < ids.size:  # so many hashes at once that the matrix stays small
+        end = int(np.searchsorted(ids, ids[at] + 4096))
+        present = np.zeros((n, 4096), np.float32)
+        present[owner[at:end], ids[at:end] - ids[at]] = 1
+        shared += present @ present.T
+        at = end
+    shared = shared.astype(np.int64) + np.diag(sizes - shared.diagonal().astype(np.int64))
+    close = shared * s.denominator >= (sizes[:, None] + sizes[None] - shared) * s.numerator
+    return lambda v, left: close[v, left]
 
 
 def _runs(batches, of):
@@ -195,7 +202,7 @@ def exact_links(docs: DataFrame, classes: DataFrame, shape, block: int = 128) ->
                 continue
             each = [np.frombuffer(x, np.uint64) for x in tokens[at : at + count]]
             n = np.array([x.size for x in each], np.int64)
-            a, b = forest(count, similar(np.concatenate(each), np.cumsum(n) - n, n, s))
+            a, b = forest(count, similar(np.concatenate(each), n, s))
             yield _pairs(names[at + a], names[at + b])
 
     partitions = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
