@@ -3,10 +3,12 @@
 Only lengths matter to a packing, and there are at most ``capacity`` of them.  So
 the plan is made on the histogram of lengths, whatever the number of documents:
 first sequences filled exactly by two, three or four pieces are taken under
-availability counts, from indexes of single, pair and triple sums of lengths;
-what is left is packed best-fit, longest first, each into the fullest open
-sequence that takes it.  The plan is a list of runs: so many pieces of one
-length, from this ordinal on, go to consecutive sequences at that offset.
+availability counts, gaps being looked up in an index of single, pair and triple
+sums of lengths; what is left is packed best-fit, longest first, each into the
+fullest open sequence that takes it.  Plans that fill exactly by fewer pieces, or
+by none, are made as well, and the one with the fewest sequences is taken, so a
+plan is never worse than best fit alone.  A plan is a list of runs: so many pieces
+of one length, from this ordinal on, go to consecutive sequences at that offset.
 
 Each piece then looks up the run that covers its ordinal among the pieces of its
 length.  Ordinals come from salted groups and a prefix sum over their counts, so
@@ -56,19 +58,46 @@ def cut_pieces(docs: DataFrame, tokenizer: str, capacity: int = 4096, end_id: in
     return rows.mapInArrow(trimmed(run), f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, {kind}")
 
 
+class Sums:
+    """An index of the sums that one, two or three available lengths make, each by its members.
+
+    Built once for a histogram; counts are looked up when a combination is taken,
+    so lengths that have run out only cost the look.
+    """
+
+    def __init__(self, lengths: np.ndarray, capacity: int):
+        here = np.zeros(capacity + 1, bool)
+        here[lengths[lengths <= capacity]] = True
+        self.single = here
+        low = np.arange(capacity + 1)
+        #: For each sum, the smaller members of its pairs.
+        self.pairs = [np.flatnonzero(here[: s // 2 + 1] & here[s - low[: s // 2 + 1]]) for s in range(capacity + 1)]
+        self.has_pair = np.array([p.size > 0 for p in self.pairs])
+        #: For each sum, the largest members of its triples, the longest first; the pair index has the other two.
+        self.triples = []
+        for s in range(capacity + 1):
+            top = np.flatnonzero(here[: s + 1] & self.has_pair[s - low[: s + 1]])
+            self.triples.append(top[3 * top >= s][::-1])
+
+
 class Plan:
-    """Runs ``(length, first ordinal, sequence, offset)`` that pack a histogram of lengths."""
+    """Runs ``(length, first ordinal, sequence, offset)`` that pack a histogram of lengths.
+
+    ``arity`` is the largest number of pieces that fill a sequence exactly before
+    the rest is packed best-fit; 1 packs best-fit alone.
+    """
 
-    def __init__(self, counts: dict[int, int], capacity: int):
+    def __init__(self, counts: dict[int, int], capacity: int, arity: int = 4, sums: Sums | None = None):
         if any(not 0 < n <= capacity for n in counts):
             raise ValueError("lengths must lie between 1 and the capacity")
-        self.capacity, self.sequences = capacity, 0
+        self.capacity, self.sequences, self.arity = capacity, 0, arity
         self.left = np.zeros(capacity + 1, np.int64)
         for n, c in counts.items():
             self.left[n] = c
         self.taken = np.zeros(capacity + 1, np.int64)
         self.runs: list[tuple[int, int, int, int]] = []
-        self.exact()
+        if arity > 1:
+            self.exact(sums or Sums(np.flatnonzero(self.left), capacity))
         self.best_fit()
 
     def take(self, length: int, times: int, sequence: int, offset: int) -> None:
@@ -92,39 +121,42 @@ class Plan:
         self.sequences += times
         return True
 
-    def pair(self, total: int) -> list[tuple[int, int]]:
-        """Available pairs of lengths with this sum, each length looked up by its complement."""
-        if total < 2:
-            return []
-        low = np.arange(1, total // 2 + 1)
-        here = low[(self.left[low] > 0) & (self.left[total - low] > 0)]
-        return [(total - a, a) for a in here.tolist()]
-
-    def exact(self) -> None:
-        """Sequences filled exactly, the longest member first: its gap is looked up among single, pair and triple sums."""
-        for n in np.flatnonzero(self.left)[::-1].tolist():
-            gap = self.capacity - n
-            if gap == 0:
-                self.fill((n,))
-                continue
-            if gap <= self.capacity and self.left[gap] > 0:
-                self.fill((n, gap))
-            if self.left[n]:
-                for a, b in self.pair(gap):
-                    if not self.left[n]:
-                        break
-                    self.fill((n, a, b))
-            if self.left[n] and gap >= 3:
-                for a in np.flatnonzero(self.left[: gap - 1])[::-1].tolist():
-                    if not self.left[n]:
-                        break
-                    if 3 * a < gap:
-                        break  # the longest of three is at least a third
-                    for b, c in self.pair(gap - a):
-                        if not self.left[n] or not self.left[a]:
-                            break
-                        if b <= a:
-                            self.fill((n, a, b, c))
+    def exact(self, sums: Sums) -> None:
+        """Sequences filled exactly: all pairs over all lengths, then all triples, then all quadruples, the longest member first."""
+        self.fill((self.capacity,))
+        for arity in range(2, self.arity + 1):
+            for n in np.flatnonzero(self.left)[::-1].tolist():
+                gap = self.capacity - n
+                if n * arity < self.capacity:
+                    break  # the longest of so many is at least its share
+                if self.left[n]:
+                    (self.fill_single, self.fill_pairs, self.fill_triples)[arity - 2](n, gap, sums)
+
+    def fill_single(self, n: int, gap: int, sums: Sums) -> None:
+        if sums.single[gap]:
+            self.fill((n, gap))
+
+    def fill_pairs(self, n: int, gap: int, sums: Sums) -> None:
+        small = sums.pairs[gap]
+        small = small[(self.left[small] > 0) & (self.left[gap - small] > 0)]
+        for a in small.tolist():
+            if not self.left[n]:
+                return
+            if gap - a <= n:
+                self.fill((n, gap - a, a))
+
+    def fill_triples(self, n: int, gap: int, sums: Sums) -> None:
+        most = sums.triples[gap]
+        for a in most[(most <= n) & (self.left[most] > 0)].tolist():
+            rest = gap - a
+            small = sums.pairs[rest]
+            small = small[(self.left[small] > 0) & (self.left[rest - small] > 0) & (rest - small <= a)]
+            for b in small.tolist():
+                if not self.left[n] or not self.left[a]:
+                    break
+                self.fill((n, a, rest - b, b))
+            if not self.left[n]:
+                return
 
     def best_fit(self) -> None:
         """The rest, longest first, into open sequences with the smallest gap that is large enough.
@@ -163,6 +195,24 @@ class Plan:
                     gaps[rest] = True
 
 
+def best_plan(counts: dict[int, int], capacity: int) -> Plan:
+    """The plan with the fewest sequences among exact filling by up to four, three or two pieces before best fit, and best fit alone.
+
+    Exact sequences waste nothing but take the short pieces that fill gaps later,
+    so which is best depends on the histogram; on a tie the one that fills more
+    sequences exactly.  None is tried after one that meets the bound of the words.
+    """
+    least = -(-sum(n * c for n, c in counts.items()) // capacity)
+    best, sums = None, Sums(np.array(sorted(counts), np.int64), capacity)
+    for arity in (4, 3, 2, 1):
+        plan = Plan(counts, capacity, arity, sums)
+        if best is None or plan.sequences < best.sequences:
+            best = plan
+        if best.sequences <= least:
+            break
+    return best
+
+
 def pack(pieces: DataFrame, capacity: int = 4096, salts: int | None = None) -> DataFrame:
     """Adds ``sequence_id`` and ``offset`` to ``pieces`` (a table read alike each time, with ``doc_id``, ``piece`` and ``length``)."""
     spark = pieces.sparkSession
@@ -171,7 +221,7 @@ def pack(pieces: DataFrame, capacity: int = 4096, salts: int | None = None) -> D
     salted = pieces.withColumn("_salt", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(salts)).cast("int"))
     groups = materialize(salted.groupBy("length", "_salt").count(), "groups")  # at most capacity x salts rows
     counts = {r.length: r.n for r in groups.groupBy("length").agg(F.sum("count").alias("n")).collect()}  # at most capacity rows
-    plan = Plan(counts, capacity)
+    plan = best_plan(counts, capacity)
     runs = np.array(sorted(plan.runs) or np.zeros((0, 4)), np.int64).reshape(-1, 4)
     above = Window.partitionBy("length").orderBy("_salt").rowsBetween(Window.unboundedPreceding, -1)
     bases = groups.select("length", "_salt", F.coalesce(F.sum("count").over(above), F.lit(0)).alias("_base"))

@@ -132,7 +132,7 @@ def _in_blocks(rows: DataFrame, key: str, sizes: DataFrame, block: int) -> DataF
 
 
 def _sets(docs: DataFrame, shape, columns: str, make) -> DataFrame:
-    """``make(ids, sets)`` over Arrow batches of ``docs(doc_id, data)``."""
+    """``make(ids, sets)`` over Arrow batches of ``docs(row, data)``."""
 
     def run(batches):
         for batch in batches:
@@ -145,9 +145,9 @@ def _sets(docs: DataFrame, shape, columns: str, make) -> DataFrame:
 
 
 def candidates(docs: DataFrame, shape, block: int) -> DataFrame:
-    """``(i, j)``, names of sets: enough to connect every class of candidates among ``docs(doc_id, data)``."""
+    """``(i, j)``, names of sets: enough to connect every class of candidates among ``docs(row, data)``."""
     s = Fraction(shape.similarity).limit_denominator(1000)
-    seen = _sets(docs.where(F.pmod(F.xxhash64("doc_id", F.lit(3)), F.lit(SAMPLE)) == 0), shape, "token long", lambda _, sets: pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.zeros(0, np.uint64), *sets]).view(np.int64))], names=["token"]))
+    seen = _sets(docs.where(F.pmod(F.xxhash64("row", F.lit(3)), F.lit(SAMPLE)) == 0), shape, "token long", lambda _, sets: pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.zeros(0, np.uint64), *sets]).view(np.int64))], names=["token"]))
     often = seen.groupBy("token").count().where("count > 3").orderBy(F.desc("count"), "token").limit(COMMON).collect()  # at most COMMON rows
     common = np.array([r.token for r in reversed(often)], np.int64).view(np.uint64)
 

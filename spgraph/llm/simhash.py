@@ -22,9 +22,11 @@ bits; :func:`wide` links texts that share a stated share of their shingles, whic
 64 bits cannot tell: at a similarity of 0.8 they differ in ten bits of 64.  Its
 links are those of the sets themselves (:mod:`spgraph.llm.shingle_sets`).
 
-Nulls and texts without words have fingerprint zero.  Equal rows share a
-fingerprint, hence a component; an empty table gives an empty result; columns
-other than the id and the text are ignored.
+Nulls and texts without words have fingerprint zero.  Vertices are fingerprints,
+not ids, so rows without an id link others as any row does; a component without
+any id has none for its name (null).  Rows of a repeated id are told apart by
+their texts; equal rows share a fingerprint, hence a component; an empty table
+gives an empty result; columns other than the id and the text are ignored.
 """
 
 from __future__ import annotations
@@ -139,24 +141,29 @@ def wide(similarity: float = 0.8, width: int = 5, parts: int = 4, depth: int = 3
     return Shape(width, parts, round(bits * share + spread * math.sqrt(bits * share * (1 - share))), depth, True, similarity)
 
 
+def row_key(id_col: str, text_col: str):
+    """A long that tells rows apart by their id and text; equal rows share it."""
+    return F.xxhash64(F.col(id_col).isNull(), F.col(id_col), F.col(text_col).isNull(), F.col(text_col))
+
+
 def fingerprints(docs: DataFrame, shapes: list[Shape], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``(doc_id, s0, s1, ...)`` for every row: for each shape a struct of ``fp``, its name, and its parts as signed longs."""
+    """``(row, doc_id, s0, s1, ...)`` for every row: its key, and for each shape a struct of ``fp``, its name, and its parts as signed longs."""
     kinds = ["struct<fp:bigint," + ",".join(f"{c}:bigint" for c in s.columns) + ">" for s in shapes]
 
     def run(batches):
         for batch in batches:
-            texts, columns = batch.column(1).to_pylist(), []
+            texts, columns = batch.column(2).to_pylist(), []
             for s in shapes:
                 sets = [s.set_of(x or b"") for x in texts]
                 found = np.array([s.parts_of_set(x) for x in sets], np.uint64).reshape(-1, s.parts)
                 names = name_of(found) if s.similarity is None else np.array([shingle_sets.name_of_set(x) for x in sets], np.int64)
                 arrays = [pa.array(names), *(pa.array(np.ascontiguousarray(found[:, k]).view(np.int64)) for k in range(s.parts))]
                 columns.append(pa.StructArray.from_arrays(arrays, names=["fp", *s.columns]))
-            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["doc_id", *(f"s{k}" for k in range(len(shapes)))])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *columns], names=["row", "doc_id", *(f"s{k}" for k in range(len(shapes)))])
 
-    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("binary").alias("data"))
+    rows = docs.select(row_key(id_col, text_col).alias("row"), F.col(id_col).alias("doc_id"), F.col(text_col).cast("binary").alias("data"))
     kind = rows.schema["doc_id"].dataType.simpleString()
-    return rows.mapInArrow(trimmed(run), ", ".join([f"doc_id {kind}", *(f"s{k} {x}" for k, x in enumerate(kinds))]))
+    return rows.mapInArrow(trimmed(run), ", ".join(["row long", f"doc_id {kind}", *(f"s{k} {x}" for k, x in enumerate(kinds))]))
 
 
 def masks(depth: int) -> list[int]:
@@ -296,61 +303,76 @@ def links(fps: DataFrame, shape: Shape, block: int = 4096) -> DataFrame:
     return _verify(index.repartition(partitions, "list").sortWithinPartitions("list", *shape.columns), shape).distinct()
 
 
-def set_links(docs: DataFrame, fps: DataFrame, shape: Shape, id_col: str, text_col: str, block: int) -> DataFrame:
+def set_links(docs: DataFrame, fps: DataFrame, repeated: bool, shape: Shape, id_col: str, text_col: str, block: int) -> DataFrame:
     """Links ``(i, j)`` of names of sets ``fps(fp, first)`` that are similar: enough to connect every component."""
-    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("binary").alias("data"))
-    # One document for each set; of a repeated id all rows come, whose names tell them apart.
-    one = rows.join(fps.select(F.col("first").alias("doc_id")), "doc_id", "left_semi")
+    rows = docs.select(row_key(id_col, text_col).alias("row"), F.col(text_col).cast("binary").alias("data"))
+    first = lambda names: rows.join(names.select(F.col("first").alias("row")), "row", "left_semi")
+    once = (lambda df: df.dropDuplicates(["row"])) if repeated else (lambda df: df)
+    one = once(first(fps))  # one row for each set
     classes = materialize(contract(shingle_sets.candidates(one, shape, block)).select(F.col("v").alias("fp"), F.col("comp").alias("class")), "candidates")
     roots = classes.select(F.col("class").alias("fp"), "class").distinct()
     classes = materialize(classes.unionByName(roots), "candidates")
-    held = fps.join(classes, "fp", "left_semi").select(F.col("first").alias("doc_id"))
-    return shingle_sets.exact_links(rows.join(held, "doc_id", "left_semi"), classes, shape)
+    return shingle_sets.exact_links(once(first(fps.join(classes, "fp", "left_semi"))), classes, shape)
 
 
-def near_duplicates(docs: DataFrame, shapes: tuple[Shape, ...] = (NARROW,), id_col: str = "doc_id", text_col: str = "text", block: int = 4096) -> DataFrame:
-    """``(doc_id, s0, ..., component_id)`` for every row of ``docs``.
+def _repeated(rows: DataFrame) -> bool:
+    """Whether any row occurs twice; only then are rows compared with each other."""
+    return bool(rows.groupBy("row").count().where("count > 1").head(1))
 
-    Rows link by equal fingerprints or linked ones, under any of the shapes, or
-    under a shape with a similarity by equal or similar sets of shingles;
-    component_id is the smallest doc_id that can be reached.
-    """
+
+def _rooted(names: DataFrame, found: DataFrame) -> DataFrame:
+    """``names(n)`` with ``root``, one name of each component that the links ``found(i, j)`` make."""
+    solved = contract(found).select(F.col("v").alias("_v"), "comp")
+    return names.join(solved, names["n"] == solved["_v"], "left").select("n", F.coalesce("comp", "n").alias("root"))
+
+
+def classify(docs: DataFrame, shapes: tuple[Shape, ...] = (NARROW,), id_col: str = "doc_id", text_col: str = "text", block: int = 4096) -> DataFrame:
+    """``(row, doc_id, s0, ..., root)`` for every row of ``docs``: rows with the same ``root`` are one component."""
     marked = materialize(fingerprints(docs, list(shapes), id_col, text_col), "fingerprints")
-    out, class_of = marked, None
+    out = marked
     for k, shape in enumerate(shapes):
-        key = F.col(f"s{k}")
-        fps = materialize(marked.groupBy(key.alias("s")).agg(F.min("doc_id").alias("first")).select("s.*", "first"), "distinct")
-        # Vertices are the smallest ids of equal fingerprints, so components are named by the smallest id of all.
-        ends = [fps.select(F.col("fp").alias(e), F.col("first").alias(f"v{e}")) for e in "ij"]
+        fps = materialize(marked.groupBy(F.col(f"s{k}").alias("s")).agg(F.min("row").alias("first")).select("s.*", "first"), "distinct")
         if shape.similarity is None:
             found = links(fps.select(*shape.columns), shape, block)
         else:
-            found = set_links(docs, fps, shape, id_col, text_col, block)
-        pairs = found.join(ends[0], "i").join(ends[1], "j")
-        solved = contract(pairs.select(F.col("vi").alias("i"), F.col("vj").alias("j")))
-        rooted = fps.join(solved.withColumnRenamed("v", "first"), "first", "left")
-        classes = rooted.select(F.col("fp").alias("_fp"), F.coalesce("comp", "first").alias(f"c{k}"))
-        out = out.join(classes, out[f"s{k}.fp"] == classes["_fp"]).drop("_fp")
-    if len(shapes) > 1:
-        # Classes of two shapes that share a document are one.
+            found = set_links(docs, fps, _repeated(marked), shape, id_col, text_col, block)
+        classes = _rooted(fps.select(F.col("fp").alias("n")), found).select(F.col("n").alias("_n"), F.col("root").alias(f"c{k}"))
+        out = out.join(classes, out[f"s{k}.fp"] == classes["_n"]).drop("_n")
+    for k in range(1, len(shapes)):
+        # A class of shape k makes one of all classes of the shapes before that it holds rows of.
         out = materialize(out, "classes")
-        bonds = None
-        for k in range(len(shapes)):
-            own = out.select(F.col("doc_id").alias("i"), F.col(f"c{k}").alias("j")).where("i <> j")
-            bonds = own if bonds is None else bonds.unionByName(own)
-        merged = contract(bonds).select(F.col("v").alias("_v"), "comp")
-        out = out.join(merged, out["doc_id"] == merged["_v"], "left").withColumn("component_id", F.coalesce("comp", "doc_id"))
-    else:
-        out = out.withColumn("component_id", F.col("c0"))
-    return out.select("doc_id", *[f"s{k}" for k in range(len(shapes))], "component_id")
+        both = materialize(out.select("c0", F.col(f"c{k}").alias("c")).distinct(), "bonds")
+        least = both.groupBy("c").agg(F.min("c0").alias("least"))
+        bonds = both.join(least, "c").select(F.col("least").alias("i"), F.col("c0").alias("j")).where("i <> j")
+        merged = _rooted(both.select(F.col("c0").alias("n")).distinct(), bonds).select(F.col("n").alias("_n"), F.col("root").alias("_c"))
+        out = out.join(merged, out["c0"] == merged["_n"]).withColumn("c0", F.col("_c")).drop("_n", "_c")
+    return out.select("row", "doc_id", *[f"s{k}" for k in range(len(shapes))], F.col("c0").alias("root"))
+
+
+def near_duplicates(docs: DataFrame, shapes: tuple[Shape, ...] = (NARROW,), id_col: str = "doc_id", text_col: str = "text", block: int = 4096) -> DataFrame:
+    """``(doc_id, s0, ..., component_id)`` for every row of ``docs``.
+
+    Rows link by equal fingerprints or linked ones, under any of the shapes, or
+    under a shape with a similarity by equal or similar sets of shingles;
+    component_id is the smallest doc_id that can be reached, null if there is none.
+    """
+    rows = materialize(classify(docs, shapes, id_col, text_col, block), "rooted")
+    named = rows.groupBy(F.col("root").alias("_root")).agg(F.min("doc_id").alias("component_id"))
+    return rows.join(named, rows["root"] == named["_root"]).select("doc_id", *[f"s{k}" for k in range(len(shapes))], "component_id")
 
 
-def keep_one(docs: DataFrame, shapes: tuple[Shape, ...] = (NARROW,)) -> DataFrame:
-    """The rows of ``docs`` without near-duplicates: of each component the document with the smallest id.
+def keep_one(docs: DataFrame, shapes: tuple[Shape, ...] = (NARROW,), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The rows of ``docs`` without near-duplicates: exactly one of each component, that with the smallest id.
 
-    Repeated rows of that id keep one row; rows without an id are kept, as nothing names them.
+    Of rows with that id but different texts it is any one, the same on each run; of
+    equal rows one stays.  A row without an id stays only if none of its component has one.
     """
-    classes = near_duplicates(docs, shapes)
-    kept = classes.where("doc_id = component_id").select("doc_id").distinct()
-    named = docs.where("doc_id is not null").join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return named.select(*docs.columns).unionByName(docs.where("doc_id is null"))
+    rows = materialize(classify(docs, shapes, id_col, text_col), "rooted")
+    first = rows.groupBy("root").agg(F.min("doc_id").alias("doc_id"))
+    least = rows.join(first, rows["doc_id"].eqNullSafe(first["doc_id"]) & (rows["root"] == first["root"])).groupBy(rows["root"].alias("_root")).agg(F.min("row").alias("_row"))
+    chosen = least.select("_row")
+    kept = docs.select(row_key(id_col, text_col).alias("key"), F.struct(F.col(id_col), F.length(text_col)).alias("also"), F.struct(*docs.columns).alias("whole"))
+    kept = kept.join(chosen, kept["key"] == chosen["_row"], "left_semi")
+    if _repeated(rows):
+        kept = kept.dropDuplicates(["key", "also"])
+    return kept.select("whole.*")
