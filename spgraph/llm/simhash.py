@@ -368,8 +368,8 @@ def keep_one(docs: DataFrame, shapes: tuple[Shape, ...] = (NARROW,), id_col: str
     equal rows one stays.  A row without an id stays only if none of its component has one.
     """
     rows = materialize(classify(docs, shapes, id_col, text_col), "rooted")
-    first = rows.groupBy("root").agg(F.min("doc_id").alias("doc_id"))
-    least = rows.join(first, rows["doc_id"].eqNullSafe(first["doc_id"]) & (rows["root"] == first["root"])).groupBy(rows["root"].alias("_root")).agg(F.min("row").alias("_row"))
+    first = rows.groupBy(F.col("root").alias("_root")).agg(F.min("doc_id").alias("_least"))
+    least = rows.join(first, rows["doc_id"].eqNullSafe(first["_least"]) & (rows["root"] == first["_root"])).groupBy("_root").agg(F.min("row").alias("_row"))
     chosen = least.select("_row")
     kept = docs.select(row_key(id_col, text_col).alias("key"), F.struct(F.col(id_col), F.length(text_col)).alias("also"), F.struct(*docs.columns).alias("whole"))
     kept = kept.join(chosen, kept["key"] == chosen["_row"], "left_semi")
