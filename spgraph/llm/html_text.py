@@ -59,7 +59,9 @@ LOOSE_TAG = re.compile(r"<([a-zA-Z][^\s/>]*)([^>]*)>")
 END_TAG = re.compile(r"</([a-zA-Z][^\s/>]*)[^>]*>")
 ATTRIBUTE = re.compile(r"([^\s\"'<>/=]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'=<>`]+)))?")
 SPACE = re.compile(r"[ \t\n\r\f]+")
-HIDING_RULE = re.compile(r"([^{}]+)\{([^{}]*)\}")
+BRACE = re.compile(r"([{}])")
+TITLE = re.compile(r"<title\b", re.I)
+TITLE_END = re.compile(r"</title\s*>", re.I)
 SIMPLE_SELECTOR = re.compile(r"([a-zA-Z][\w-]*)?((?:[.#][\w-]+)?)\Z")
 DISPLAY_NONE = re.compile(r"(?:^|;)\s*display\s*:\s*none\b", re.I)
 VISIBILITY = re.compile(r"(?:^|;)\s*visibility\s*:\s*(hidden|collapse|visible)\b", re.I)
@@ -142,7 +144,8 @@ class Builder:
     def push(self, tag: str, attrs: dict[str, str]) -> Node:
         node = Node(tag, attrs, self.top())
         self.append(node)
-        if tag not in VOID and len(self.open) < DEPTH:
+        # Raw text opens at any depth: it is closed at once, and must not be read as markup.
+        if tag not in VOID and (len(self.open) < DEPTH or tag in RAW or tag in TEXT_ONLY):
             self.open.append(node)
         return node
 
@@ -291,11 +294,26 @@ def parse(html: str) -> tuple[Node, list[str]]:
     return build.root, build.styles
 
 
+def rules(sheet: str) -> list[tuple[str, str]]:
+    """``(selectors, body)`` of the innermost rules of a style sheet; linear in its length."""
+    kept, at = [], 0
+    while (start := sheet.find("/*", at)) >= 0 and (end := sheet.find("*/", start + 2)) >= 0:
+        kept.append(sheet[at:start])
+        at = end + 2
+    sheet, found = "".join([*kept, sheet[at:]]), []
+    # Between two braces: what stands before an opening one that is followed by a closing one.
+    parts = BRACE.split(sheet)
+    for k in range(1, len(parts) - 2, 2):
+        if parts[k] == "{" and parts[k + 2] == "}" and parts[k - 1]:
+            found.append((parts[k - 1], parts[k + 1]))
+    return found
+
+
 def hiding_rules(styles: list[str]) -> list[tuple[str, str, str]]:
     """``(tag, mark, name)`` of simple selectors whose rule hides: mark is ``.``, ``#`` or empty."""
     found = []
     for sheet in styles:
-        for selectors, body in HIDING_RULE.findall(re.sub(r"/\*.*?\*/", "", sheet, flags=re.S)):
+        for selectors, body in rules(sheet):
             if DISPLAY_NONE.search(body) or (m := VISIBILITY.search(body)) and m[1].lower() != "visible":
                 for selector in selectors.split(","):
                     if (s := SIMPLE_SELECTOR.match(selector.strip())) and s[0]:
@@ -558,8 +576,10 @@ def title(html: str | None) -> str:
     """The collapsed text of the first title element."""
     if not html:
         return ""
-    m = re.search(r"<title\b[^>]*>(.*?)</title\s*>", html, re.I | re.S)
-    return SPACE.sub(" ", unescape(m[1])).strip() if m else ""
+    first = TITLE.search(html)
+    start = html.find(">", first.end()) + 1 if first else 0
+    end = TITLE_END.search(html, start) if start else None
+    return SPACE.sub(" ", unescape(html[start : end.start()])).strip() if end else ""
 
 
 def extract(pages: DataFrame, id_col: str = "page_id", html_col: str = "html") -> DataFrame:
