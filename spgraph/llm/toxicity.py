@@ -6,9 +6,11 @@ term and an inner product of factors for each pair of terms, so that two terms
 which are harmless alone can be toxic together, and the reverse.
 
 It is fitted on a bounded, seeded sample of labelled rows (``per_class`` of each
-label): a pass over the sample counts every hashed term by label, the
-``max_terms`` terms with the clearest association are kept, and the machine is
-trained on these.  The sample's labels are broadcast, never the texts.  All
+label): a pass over the sample counts every hashed term by label, and the
+``max_terms`` terms with the clearest association are kept.  A term that tells
+nothing alone is kept as well if it does so with another one: among the
+``pair_terms`` most frequent terms, the odds at which two of them meet are compared
+between the labels, whatever each does alone.  The machine is trained on these.  The sample's labels are broadcast, never the texts.  All
 texts are then scored whole.  Labels, language, source and id are no inputs.
 
 Null and empty texts have no terms and get the machine's intercept; an id that is
@@ -126,7 +128,32 @@ def sample(labels: DataFrame, per_class: int, id_col: str = "doc_id", label_col:
     return materialize(chosen[0].unionByName(chosen[1]), "sample"), counts
 
 
-def fit(docs: DataFrame, labels: DataFrame, per_class: int = 6000, max_terms: int = 4096, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> Machine | None:
+def interacting(rows: list[np.ndarray], labels: np.ndarray, many: int, least: float = 5.5) -> list[int]:
+    """Of ``many`` terms those in a pair whose meeting depends on the label, the clearest pairs first.
+
+    Two terms meet at some odds ratio in the rows of either label; pairs are taken
+    whose log ratios lie over ``least`` standard errors apart (by chance
+    one pair in 26 million).  Equal rows count once.
+    """
+    once = sorted({(int(y), tuple(r.tolist())) for r, y in zip(rows, labels, strict=True)})
+    ratios, variance = [], 0.0
+    for k in (0, 1):
+        own = [r for y, r in once if y == k]
+        x = np.zeros((len(own), many), np.float32)
+        x[np.repeat(np.arange(len(own)), [len(r) for r in own]), np.array([t for r in own for t in r], np.int64)] = 1
+        both = (x.T @ x).astype(np.float64)
+        alone = both.diagonal().copy()
+        cells = both, alone[:, None] - both, alone[None] - both, len(own) - alone[:, None] - alone[None] + both
+        a, b, c, d = (x + 0.5 for x in cells)
+        ratios.append(np.log(a * d / (b * c)))
+        variance = variance + 1 / a + 1 / b + 1 / c + 1 / d
+    z = np.triu(np.abs(ratios[1] - ratios[0]) / np.sqrt(variance), 1)
+    i, j = np.nonzero(z > least)
+    order = np.argsort(-z[i, j], kind="stable")
+    return list(dict.fromkeys(np.stack([i[order], j[order]], axis=1).ravel().tolist()))
+
+
+def fit(docs: DataFrame, labels: DataFrame, per_class: int = 6000, max_terms: int = 4096, pair_terms: int = 1024, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> Machine | None:
     """A machine for ``label_col`` of ``labels``, None without both labels; ``labels`` is already without held-out rows."""
     ids, counts = sample(labels, per_class, id_col, label_col)
     if not counts.get(0) or not counts.get(1):
@@ -146,12 +173,18 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = 6000, max_terms: in
     odds = F.log(F.col("n1") / (n[1] + 1 - F.col("n1"))) - F.log(F.col("n0") / (n[0] + 1 - F.col("n0")))
     z = F.abs(odds) / F.sqrt(1 / F.col("n1") + 1 / F.col("n0"))
     best = seen.withColumn("odds", odds).withColumn("z", z).where("z >= 3.2 and abs(odds) >= 1").orderBy(F.desc("z"), "term").limit(max_terms)
-    features = np.array(sorted(r.term for r in best.select("term").collect()), np.int64)  # at most max_terms
-    keep = F.array(*[F.lit(int(f)) for f in features]) if len(features) else F.array().cast("array<int>")
+    clear = [r.term for r in best.select("term").collect()]  # at most max_terms
+    often = [r.term for r in seen.where("n0 + n1 > 20").orderBy(F.desc(F.col("n0") + F.col("n1")), "term").limit(pair_terms).select("term").collect()]  # at most pair_terms
+    at = np.array(sorted({*clear, *often}), np.int64)
+    keep = F.array(*[F.lit(int(f)) for f in at]) if len(at) else F.array()
     small = rows.select("label", F.array_intersect("terms", keep.cast("array<int>")).alias("terms")).toPandas()  # at most 2 x per_class rows of kept terms
-    machine = Machine(features)
-    x = [np.searchsorted(features, np.sort(np.asarray(t, np.int64))) for t in small["terms"]]
+    found = [np.sort(np.asarray(t, np.int64)) for t in small["terms"]]
     y = small["label"].to_numpy()
+    common = np.array(sorted(often), np.int64)
+    pairs = interacting([np.searchsorted(common, t[np.isin(t, common)]) for t in found], y, common.size)
+    features = np.array(sorted(list(dict.fromkeys([*clear, *common[pairs].tolist()]))[:max_terms]), np.int64)
+    x = [np.searchsorted(features, t[np.isin(t, features)]) for t in found]
+    machine = Machine(features)
     order = np.lexsort(([hash(tuple(r.tolist())) for r in x], y))  # the order of rows must not depend on the cluster
     machine.fit([x[k] for k in order], y[order])
     machine.shift(n[1] / (n[0] + n[1]), counts[1] / (counts[0] + counts[1]))
