@@ -102,6 +102,10 @@ def read_back(media: DataFrame) -> DataFrame:
     return facts.groupBy("digest").agg(*[F.min(c).alias(c) for c in names[1:]])  # equal for equal digests
 
 
+#: A digest is hot with more than one in so many of all references.
+HOT = 1024
+
+
 def items(html: str | None) -> list[dict]:
     """The visible text runs and media references of a page, in order."""
     if not html:
@@ -162,10 +166,22 @@ def sequences(pages: DataFrame, id_col: str = "page_id", html_col: str = "html")
 
 
 def resolve(sequence: DataFrame, facts: DataFrame) -> DataFrame:
-    """One row per item of ``(id, items)``, with ``payload``: what the store holds under a reference's digest, else null."""
-    each = sequence.select("id", F.explode("items").alias("item")).select("id", "item.*")
+    """One row per item of ``(id, items)``, with ``payload``: what the store holds under a reference's digest, else null.
+
+    A digest with over a ``HOT``-th of all references is dealt over salts, and its
+    one row of facts repeated for each.
+    """
+    each = materialize(sequence.select("id", F.explode("items").alias("item")).select("id", "item.*"), "items")
     held = facts.select(F.col("digest").alias("_digest"), F.struct(*facts.columns).alias("payload"))
-    media = each.where("digest is not null").join(held, F.col("digest") == F.col("_digest"), "left").drop("_digest")
+    found = each.where("digest is not null")
+    counts = found.groupBy("digest").count()
+    share = max(1, found.count() // HOT)
+    hot = counts.where(F.col("count") > share).select(F.col("digest").alias("_hot"), F.ceil(F.col("count") / share).cast("int").alias("_salts"))
+    hot = F.broadcast(materialize(hot, "hot"))  # at most 2 * HOT rows
+    salted = found.join(hot, F.col("digest") == F.col("_hot"), "left").withColumn("_salt", F.coalesce(F.pmod(F.monotonically_increasing_id(), F.col("_salts")).cast("int"), F.lit(0)))
+    copies = F.explode(F.sequence(F.lit(0), F.coalesce("_salts", F.lit(1)) - 1)).alias("_copy")
+    spread = held.join(hot, F.col("_digest") == F.col("_hot"), "left").select("_digest", "payload", copies)
+    media = salted.join(spread, (F.col("digest") == F.col("_digest")) & (F.col("_salt") == F.col("_copy")), "left").select(*each.columns, "payload")
     kind = held.schema["payload"].dataType
     return media.unionByName(each.where("digest is null").withColumn("payload", F.lit(None).cast(kind)))
 
