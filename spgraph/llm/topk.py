@@ -3,7 +3,7 @@
 Vectors are cut into blocks and so are queries; a block pair is one task of
 bounded size.  A block keeps one list per dimension, sorted by value.  A query
 walks the lists of its non-zero dimensions from the end that its sign favours, in
-lock-step and in growing strides; vectors met for the first time are scored in
+lock-step and in strides that double; vectors met for the first time are scored in
 full.  What no list has shown yet scores at most the sum of the query's
 components times the values last read, and the walk ends once that bound lies
 below the k-th score (below, not at it: an equal score with a smaller id wins).
@@ -28,6 +28,8 @@ from pyspark.sql import functions as F
 from spgraph.storage import materialize
 
 BLOCK, QUERY_BLOCK = 8192, 4096
+#: Rows read from each list in a walk's first step; every further step reads twice as many.
+STRIDE = 4
 
 
 def quantized(vectors: DataFrame, scale: int = 256, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
@@ -54,15 +56,15 @@ class Lists:
             self.as_float[kind] = self.whole.astype(kind)
         return self.as_float[kind]
 
-    def top(self, own: int, query: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
-        """Ids and scores of the k best rows of the block, but for rows with the query's id."""
+    def top(self, own: int, query: np.ndarray, k: int, met_rows: list | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """Ids and scores of the k best rows of the block, but for rows with the query's id; ``met_rows`` gets the number of rows scored."""
         n, reach = self.ids.size, int(np.abs(query).sum()) * self.most
         kind = np.float32 if reach < 1 << 24 else np.float64 if reach < 1 << 53 else np.int64  # whole numbers stay exact
         data, q = self.floats(kind), query.astype(kind)
         dims = np.flatnonzero(query)
         down = query[dims] > 0
         seen = self.ids == own
-        best_s, best_r, depth, stride = np.zeros(0, np.int64), np.zeros(0, np.int64), 0, max(16, n // 16)
+        best_s, best_r, depth, stride = np.zeros(0, np.int64), np.zeros(0, np.int64), 0, STRIDE
         if not dims.size:  # every score is zero: the smallest ids
             rows = np.flatnonzero(~seen)[:k]
             return self.ids[rows], np.zeros(rows.size, np.int64)
@@ -85,6 +87,8 @@ class Lists:
             last = np.where(down, self.values[n - to, dims], self.values[to - 1, dims])
             if best_s.size >= k and int(query[dims] @ last) < best_s.min():
                 break
+        if met_rows is not None:
+            met_rows.append(int(seen.sum()))
         order = np.lexsort((best_r, -best_s))
         return self.ids[best_r[order]], best_s[order]
 
