@@ -4,6 +4,7 @@ import hashlib
 import math
 import random
 import re
+import time
 import zlib
 
 import duckdb
@@ -55,6 +56,22 @@ def test_rendering_survives_anything():
     assert "end" in html_text.render("<table><tr><td>" * 3000 + "end")
 
 
+def test_rendering_of_long_and_deep_pages():
+    deep = "<span>" * 400 + "<script>var a = '<p>no'</script><style>p{}</style>yes"
+    assert html_text.render(deep) == "yes"
+    for page in ("<title>" * 60_000, "<title" * 60_000, "<style>" + "a" * 400_000 + "</style>x", "<style>" + "a{" * 200_000 + "</style>x", "<style>" + "/*" * 200_000 + "</style>x"):
+        began = time.perf_counter()
+        html_text.render(page), html_text.title(page)
+        assert time.perf_counter() - began < 5  # seconds; quadratic scans took a minute or more
+
+
+def test_style_rules_equal_a_pattern():
+    rnd = random.Random(2)
+    for _ in range(3000):
+        sheet = "".join(rnd.choice("ab{}/*") for _ in range(rnd.randrange(25)))
+        assert html_text.rules(sheet) == re.findall(r"([^{}]+)\{([^{}]*)\}", re.sub(r"/\*.*?\*/", "", sheet, flags=re.S))
+
+
 def test_extract_keeps_every_row(spark):
     rows = [(1, "<title> A  b </title>c"), (1, "<title> A  b </title>c"), (None, None), (2, ""), (3, "<p>" + "long " * 30_000)]
     frame = spark.createDataFrame([(i, h, "t", "x") for i, h in rows], "page_id long, html string, title string, text string")
@@ -185,6 +202,18 @@ def test_top_k_equals_brute_force(spark, block):
     assert topk.search(frame.limit(0)).count() == 0
 
 
+def test_walks_end_early_on_skewed_vectors():
+    """Where a few rows are far longer than the rest, the bound ends a walk after a small share of the rows."""
+    rng = np.random.default_rng(3)
+    rows = np.floor(rng.normal(0, 40, (8192, 16)) * rng.pareto(1.2, (8192, 1))).astype(np.int64)
+    lists, met = topk.Lists(np.arange(8192), rows), []
+    for q in range(0, 8192, 512):
+        ids, scores = lists.top(q, rows[q], 5, met)
+        others = [int(i) for i in np.lexsort((np.arange(8192), -(rows @ rows[q]))) if i != q][:5]
+        assert ids.tolist() == others and scores.tolist() == [int(rows[i] @ rows[q]) for i in others]
+    assert np.mean(met) < 0.2 * 8192
+
+
 @pytest.mark.parametrize("name", sorted(queries.oracle_sql()))
 def test_registered_query_equals_its_sql(spark, tiny, name):
     con = duckdb.connect()

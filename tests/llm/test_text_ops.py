@@ -11,6 +11,7 @@ import pytest
 import xxhash
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from spgraph.llm import mixing, packing, simhash, token_count, token_files, tokens, toxicity
@@ -296,6 +297,55 @@ def test_toxicity_scores(spark):
     assert toxicity.score(docs(spark, []).select("doc_id", "text"), None).count() == 0
 
 
+def test_machine_learns_terms_that_tell_nothing_alone(spark):
+    """The label is that exactly one of two words is there: either alone is as common in both labels."""
+    rnd = random.Random(9)
+    rows, labels = [], []
+    for k in range(3000):
+        has = rnd.random() < 0.5, rnd.random() < 0.5
+        words = [f"w{rnd.randrange(200)}" for _ in range(8)] + ["alpha"] * has[0] + ["omega"] * has[1]
+        rnd.shuffle(words)
+        rows.append((k, " ".join(words), "s"))
+        labels.append((k, int(has[0] != has[1])))
+    frame, marks = docs(spark, rows), spark.createDataFrame(labels, "doc_id long, toxic int")
+    machine = toxicity.fit(frame, marks.where(~toxicity.held_out()))
+    held = [r for r in toxicity.score(frame.select("doc_id", "text"), machine).collect() if zlib.crc32(str(r.doc_id).encode()) % 5 == 0]
+    assert np.mean([(r.score >= 0.5) == bool(labels[r.doc_id][1]) for r in held]) >= 0.95
+
+
+def test_score_equals_a_loop_over_pairs():
+    rng = np.random.default_rng(5)
+    machine = toxicity.Machine(np.arange(9), factors=3)
+    machine.bias, machine.w, machine.v = 0.3, rng.normal(size=9), rng.normal(size=(9, 3))
+    rows = [np.flatnonzero(r) for r in rng.integers(0, 2, (40, 9))] + [np.zeros(0, np.int64)]
+    want = [0.3 + sum(machine.w[i] for i in r) + sum(float(machine.v[i] @ machine.v[j]) for i in r for j in r if i < j) for r in rows]
+    assert machine.raw(rows) == pytest.approx(want)
+
+
+def test_simhash_rows_without_an_id_link_others(spark, monkeypatch):
+    """Fingerprints 0, 15 and 255 chain; the middle one has no id.  A component without ids has no name."""
+    prints = {"a": 0x0, "b": 0xF, "c": 0xFF, "d": 0xFFFF << 40}
+    frame = spark.createDataFrame([(k, prints[t], i) for k, (i, t) in enumerate([(1, "a"), (None, "b"), (3, "c"), (None, "d"), (3, "c")])], "row long, f0 long, doc_id long")
+    made = frame.select("row", "doc_id", F.struct(F.col("f0").alias("fp"), "f0").alias("s0"))
+    monkeypatch.setattr(simhash, "fingerprints", lambda *_: made)
+    got = [(r.doc_id, r.s0.f0, r.component_id) for r in simhash.near_duplicates(docs(spark)).collect()]
+    assert Counter(got) == Counter([(1, 0x0, 1), (None, 0xF, 1), (3, 0xFF, 1), (3, 0xFF, 1), (None, 0xFFFF << 40, None)])
+
+
+def test_mixing_of_equal_rows_ends_within_a_document(spark):
+    frame = docs(spark, [(7, "w " * 10, "a")] * 1000 + [(k, "w " * 10, "b") for k in range(2000)])
+    got = mixing.plan_mix(frame).groupBy("source").agg(F.sum(F.col("size") * F.col("times")).alias("taken"), F.max("target").alias("target"), F.max("times").alias("most")).collect()
+    assert len(got) == 2 and all(abs(r.taken - r.target) <= 10 and r.most <= 3 for r in got)
+
+
+def test_plans_are_no_worse_than_best_fit():
+    rnd = random.Random(6)
+    some = [dict(Counter(rnd.randrange(1, 4097) for _ in range(300))), dict.fromkeys(range(1, 4097), 3), {n: rnd.randrange(1, 60) for n in range(700, 2600)}]
+    some += [dict(Counter(rnd.choice([rnd.randrange(1, 200), rnd.randrange(1, 4097)]) for _ in range(2000))) for _ in range(4)]
+    for counts in some:
+        assert packing.best_plan(counts, 4096).sequences <= packing.Plan(counts, 4096, arity=1).sequences
+
+
 def test_held_out_rule(spark):
     got = {r.doc_id: r.h for r in spark.range(200).select("id").withColumnRenamed("id", "doc_id").withColumn("h", toxicity.held_out()).collect()}
     assert got == {k: zlib.crc32(str(k).encode()) % 5 == 0 for k in range(200)}
