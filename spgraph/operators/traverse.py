@@ -125,7 +125,7 @@ def bidirectional(edges: DataFrame, v1: int, v2: int, max_level: int | None = No
     """Fewest edges between two vertices, -1 without a path."""
     pairs = edges.sparkSession.createDataFrame([(0, v1, v2)], "pair int, v1 long, v2 long")
     backward = edges.select(F.col("j").alias("i"), F.col("i").alias("j")) if directed else None
-    return bidirectional_pairs(edges, pairs, max_level, backward, trace).first().hops
+    return bidirectional_pairs(edges, pairs, max_level, backward, trace=trace).first().hops
 
 
 def msbfs(edges: DataFrame, sources: DataFrame, max_level: int | None = None, sr: Semiring = any_pair, orient: str = "rows", trace: list | None = None) -> DataFrame:

@@ -95,16 +95,16 @@ def join_sort_merge(spark, d):
     return a.join(b.hint("merge"), "m").groupBy("i", "j").agg(F.count("*").alias("n"))
 
 
-@query(sql("SELECT i, j FROM knows WHERE i IN (SELECT j FROM member WHERE i < 20)", "knows", "member"))
+@query(sql("SELECT i, j FROM knows WHERE i IN (SELECT j FROM member)", "knows", "member"))
 def join_semi_mask(spark, d):
-    """Acquaintances of the members of all forums; the SQL has forums below 20 only."""
+    """Acquaintances of the members of all forums."""
     w = Purchases(spark, d)
     return w.knows.join(w.member.select(F.col("j").alias("i")), "i", "left_semi")
 
 
-@query(sql("SELECT i, j FROM knows WHERE i IN (SELECT j FROM member WHERE i < 20) AND j NOT IN (SELECT j FROM member WHERE i < 20)", "knows", "member"))
+@query(sql("SELECT i, j FROM knows WHERE i IN (SELECT j FROM member) AND NOT EXISTS (SELECT 1 FROM member m WHERE m.j = knows.j)", "knows", "member"))
 def join_anti_mask(spark, d):
-    """Edges that leave the members of all forums; the SQL has forums below 20 only."""
+    """Edges that leave the members of all forums."""
     w = Purchases(spark, d)
     inside = w.member.select("j").distinct()
     return w.knows.join(inside.withColumnRenamed("j", "i"), "i", "left_semi").join(inside, "j", "left_anti").select("i", "j")
@@ -125,9 +125,9 @@ def join_left_zero_fill(spark, d):
     return w.table("part").select("p_partkey").join(n, "p_partkey", "left").select("p_partkey", F.coalesce("n", F.lit(0)).alias("n"))
 
 
-@query(sql("SELECT a.j AS p1, b.j AS p2, count(*) AS n FROM member a JOIN member b ON a.i = b.i AND a.j < b.j WHERE a.i <= 40 GROUP BY ALL", "member"))
+@query(sql("SELECT a.j AS p1, b.j AS p2, count(*) AS n FROM member a JOIN member b ON a.i = b.i AND a.j < b.j GROUP BY ALL", "member"))
 def join_theta_pairs(spark, d):
-    """Ordered pairs at a shared forum, of all forums; the SQL has forums up to 40 only."""
+    """Ordered pairs at a shared forum, of all forums."""
     m = Purchases(spark, d).member
     a, b = m.select("i", F.col("j").alias("p1")), m.select("i", F.col("j").alias("p2"))
     return a.join(b, "i").where("p1 < p2").groupBy("p1", "p2").agg(F.count("*").alias("n"))
@@ -369,9 +369,9 @@ def fn_array_neighbours(spark, d):
     return joined.select("i", "j", F.size(F.array_intersect("a", "b")).alias("common"), F.size(F.array_union("a", "b")).alias("either"))
 
 
-@query("SELECT e.vec_id AS i, q.vec_id AS j, round(list_cosine_similarity(CAST(e.embedding AS DOUBLE[]), CAST(q.embedding AS DOUBLE[])), 6) AS cos FROM embeddings e JOIN embeddings q ON e.label = q.label AND q.vec_id < 20 AND e.vec_id <> q.vec_id")
+@query("WITH c AS (SELECT e.vec_id AS i, q.vec_id AS j, list_cosine_similarity(CAST(e.embedding AS DOUBLE[]), CAST(q.embedding AS DOUBLE[])) AS cos FROM embeddings e JOIN embeddings q ON e.label = q.label AND e.vec_id <> q.vec_id) SELECT i, j, round(cos, 6) AS cos FROM c WHERE cos >= 0.3")
 def fn_cosine_vectors(spark, d):
-    """Both orders of all pairs of a label whose cosine is at least 0.3; the SQL has vectors below 20 on one side, and no threshold."""
+    """Both orders of all pairs of a label whose cosine is at least 0.3."""
     v = T(spark, d, "embeddings").select("vec_id", "label", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
     v = v.withColumn("n", F.sqrt(F.aggregate("e", F.lit(0.0), lambda s, x: s + x * x)))
     q = v.select(F.col("vec_id").alias("j"), "label", F.col("e").alias("f"), F.col("n").alias("m"))

@@ -112,6 +112,10 @@ def test_rewrites_change_plans_not_results(spark):
     pushed = ir.rewrite(masked)
     assert pushed.op == "matmul" and "mask" in pushed.args
     assert cells_of(ir.lower(masked)) == cells_of(ir.lower(pushed))
+    both = ir.mask(masked, ir.leaf(b))
+    assert cells_of(ir.lower(ir.rewrite(both))) == cells_of(ir.lower(both)) == {c: x for c, x in cells_of(ir.lower(masked)).items() if c in cells_of(b)}
+    but = ir.mask(masked, ir.leaf(b), complement=True)
+    assert cells_of(ir.lower(ir.rewrite(but))) == cells_of(ir.lower(but)) == {c: x for c, x in cells_of(ir.lower(masked)).items() if c not in cells_of(b)}
     twice = ir.transpose(ir.transpose(ir.leaf(a)))
     assert ir.rewrite(twice).op == "leaf" and cells_of(ir.lower(ir.rewrite(twice))) == da
     rowed = ir.matmul(d, ir.matmul(ir.leaf(a), ir.leaf(b), sr.plus_times), sr.plus_times)

@@ -67,6 +67,9 @@ def test_two_sided_directed_and_bounded(spark):
     g = frame(spark, edges, both=False)
     assert traverse.bidirectional(g, 0, 4, directed=True) == 4
     assert traverse.bidirectional(g, 4, 0, directed=True) == -1
+    trace = []
+    assert traverse.bidirectional(g, 0, 4, directed=True, trace=trace) == 4 and [t["level"] for t in trace] == [1, 2]
+    assert traverse.bidirectional(g, 0, 4, directed=True, trace=trace) == 4 and len(trace) == 4
     assert traverse.bidirectional(frame(spark, edges), 0, 4, max_level=2) == -1
     assert traverse.bidirectional(frame(spark, edges), 0, 4, max_level=3) == 3
 
