@@ -1,8 +1,8 @@
 """A training corpus in four stages: toxicity, near-duplicates, mixing, packing.
 
 Each stage takes the documents that its predecessor kept, as written, and all but
-the last return the columns of ``documents``.  SQL can't express the first two,
-so the whole is tested against brute force.
+the last return the columns of ``documents``.  SQL can't express the first two.
+The operators are tested against brute force, the whole for columns and fill only.
 """
 
 from __future__ import annotations
