@@ -37,18 +37,30 @@ def name_of_set(hashes: np.ndarray) -> int:
     return int(np.uint64(xxhash.xxh64_intdigest(hashes.tobytes(), 42)).view(np.int64))
 
 
-def prefix(hashes: np.ndarray, similarity: Fraction, common: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The hashes of a sorted set that are indexed, those not in ``common`` first, and whether they are in it.
+class Common:
+    """Common hashes in ascending order of frequency, to be looked up in sets."""
 
-    ``common`` is in ascending order of frequency.
-    """
+    def __init__(self, hashes: np.ndarray):
+        self.rank = np.argsort(hashes, kind="stable")
+        self.sorted = hashes[self.rank]
+
+    def ranks(self, hashes: np.ndarray) -> np.ndarray:
+        """The place of each hash in the order, -1 for those that are not common."""
+        if not self.sorted.size:
+            return np.full(hashes.size, -1)
+        at = np.minimum(np.searchsorted(self.sorted, hashes), self.sorted.size - 1)
+        return np.where(self.sorted[at] == hashes, self.rank[at], -1)
+
+
+def prefix(hashes: np.ndarray, similarity: Fraction, common: Common) -> tuple[np.ndarray, np.ndarray]:
+    """The hashes of a sorted set that are indexed, those not in ``common`` first, and whether they are in it."""
     n = hashes.size
     if n == 0:
         return hashes, np.zeros(0, bool)
     size = n - -(-similarity.numerator * n // similarity.denominator) + 1
-    often = np.isin(hashes, common)
-    ranked = np.concatenate([hashes[~often], common[np.isin(common, hashes)] if often.any() else hashes[:0]])
-    return ranked[:size], np.arange(size) >= n - int(often.sum())
+    ranks = common.ranks(hashes)
+    chosen = np.argsort(ranks, kind="stable")[:size]  # the rare ones all rank -1 and keep their order
+    return hashes[chosen], ranks[chosen] >= 0
 
 
 def forest(n: int, near) -> tuple[np.ndarray, np.ndarray]:
@@ -149,7 +161,7 @@ def candidates(docs: DataFrame, shape, block: int) -> DataFrame:
     s = Fraction(shape.similarity).limit_denominator(1000)
     seen = _sets(docs.where(F.pmod(F.xxhash64("row", F.lit(3)), F.lit(SAMPLE)) == 0), shape, "token long", lambda _, sets: pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.zeros(0, np.uint64), *sets]).view(np.int64))], names=["token"]))
     often = seen.groupBy("token").count().where("count > 3").orderBy(F.desc("count"), "token").limit(COMMON).collect()  # at most COMMON rows
-    common = np.array([r.token for r in reversed(often)], np.int64).view(np.uint64)
+    common = Common(np.array([r.token for r in reversed(often)], np.int64).view(np.uint64))
 
     def index(_, sets):
         found = [prefix(x, s, common) for x in sets]
