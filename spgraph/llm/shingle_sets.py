@@ -24,7 +24,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from spgraph.llm.common import trimmed
-from spgraph.storage import materialize
 
 #: Differing bits of 256 up to which members of a list are candidates.
 LOOSE = 96
@@ -156,24 +155,33 @@ def _sets(docs: DataFrame, shape, columns: str, make) -> DataFrame:
     return docs.mapInArrow(trimmed(run), columns)
 
 
-def candidates(docs: DataFrame, shape, block: int) -> DataFrame:
-    """``(i, j)``, names of sets: enough to connect every class of candidates among ``docs(row, data)``."""
-    s = Fraction(shape.similarity).limit_denominator(1000)
-    seen = _sets(docs.where(F.pmod(F.xxhash64("row", F.lit(3)), F.lit(SAMPLE)) == 0), shape, "token long", lambda _, sets: pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.zeros(0, np.uint64), *sets]).view(np.int64))], names=["token"]))
+def common_of(docs: DataFrame, shape) -> Common:
+    """The common shingles of ``docs(data)``, copies of a text counting once."""
+    some = docs.select(F.xxhash64("data", F.lit(3)).alias("row"), "data").where(F.pmod("row", F.lit(SAMPLE)) == 0).dropDuplicates(["row"])
+    seen = _sets(some, shape, "token long", lambda _, sets: pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.zeros(0, np.uint64), *sets]).view(np.int64))], names=["token"]))
     often = seen.groupBy("token").count().where("count > 3").orderBy(F.desc("count"), "token").limit(COMMON).collect()  # at most COMMON rows
-    common = Common(np.array([r.token for r in reversed(often)], np.int64).view(np.uint64))
+    return Common(np.array([r.token for r in reversed(often)], np.int64).view(np.uint64))
+
+
+#: What a set's row in :func:`candidates` needs besides its name and fingerprint, and the type of each.
+INDEXED = {"n": "bigint", "tokens": "array<bigint>", "rare": "int"}
+
+
+def indexed(sets: list[np.ndarray], shape, common: Common) -> list[pa.Array]:
+    """The columns of :data:`INDEXED` for ``sets``: sizes, indexed hashes, and how many of these come before the common ones."""
+    s = Fraction(shape.similarity).limit_denominator(1000)
+    found = [prefix(x, s, common) for x in sets]
+    ends = np.cumsum([0, *(p.size for p, _ in found)])
+    tokens = np.concatenate([np.zeros(0, np.uint64), *(p for p, _ in found)]).view(np.int64)
+    rare = pa.array([int((~often).sum()) for _, often in found], pa.int32())
+    return [pa.array([x.size for x in sets], pa.int64()), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(tokens)), rare]
 
-    def index(_, sets):
-        found = [prefix(x, s, common) for x in sets]
-        each = np.array([p.size for p, _ in found], np.int64)
-        tokens = np.concatenate([np.zeros(0, np.uint64), *(p for p, _ in found)]).view(np.int64)
-        marks = np.concatenate([np.zeros(0, bool), *(o for _, o in found)])
-        parts = np.array([shape.parts_of_set(x) for x in sets], np.uint64).reshape(-1, shape.parts)
-        names, sizes = np.array([name_of_set(x) for x in sets], np.int64), np.array([x.size for x in sets], np.int64)
-        arrays = [pa.array(tokens), pa.array(np.repeat(names, each)), pa.array(np.repeat(sizes, each)), *(pa.array(np.repeat(np.ascontiguousarray(parts[:, k]).view(np.int64), each)) for k in range(shape.parts)), pa.array(marks)]
-        return pa.RecordBatch.from_arrays(arrays, names=["list", "fp", "n", *shape.columns, "often"])
 
-    listed = _sets(docs, shape, "list long, fp long, n long, " + "".join(f"{c} long, " for c in shape.columns) + "often boolean", index)
+def candidates(sets: DataFrame, shape, block: int) -> DataFrame:
+    """``(i, j)``, names of sets: enough to connect every class of candidates among ``sets(fp, f0, ..., n, tokens, rare)``, each set once."""
+    s = Fraction(shape.similarity).limit_denominator(1000)
+    each = sets.select("fp", "n", *shape.columns, "rare", F.posexplode("tokens").alias("pos", "list"))
+    listed = each.select("list", "fp", "n", *shape.columns, (F.col("pos") >= F.col("rare")).alias("often"))
 
     def links(rows, keys):
         heads, sizes = _heads(keys)
@@ -189,11 +197,10 @@ def candidates(docs: DataFrame, shape, block: int) -> DataFrame:
             ends[1].append(names[at + b])
         yield _pairs(np.concatenate(ends[0]), np.concatenate(ends[1]))
 
-    listed = materialize(listed, "prefixes")
     # Only lists of common shingles can be long.
     sizes = listed.where("often").groupBy("list").agg(F.count("*").alias("n"))
     index_ = _in_blocks(listed, "list", sizes, block).select("task", "fp", "n", *shape.columns)
-    partitions = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    partitions = int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     sorted_ = index_.repartition(partitions, "task").sortWithinPartitions("task", "fp")
     return sorted_.mapInArrow(trimmed(lambda batches: _runs(batches, links)), "i long, j long").distinct()
 

@@ -147,19 +147,28 @@ def row_key(id_col: str, text_col: str):
 
 
 def fingerprints(docs: DataFrame, shapes: list[Shape], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``(row, doc_id, s0, s1, ...)`` for every row: its key, and for each shape a struct of ``fp``, its name, and its parts as signed longs."""
-    kinds = ["struct<fp:bigint," + ",".join(f"{c}:bigint" for c in s.columns) + ">" for s in shapes]
+    """``(row, doc_id, s0, s1, ...)`` for every row: its key, and for each shape a struct of ``fp``, its name, its parts as signed longs, and what a shape with a similarity indexes of the set."""
+    data = docs.select(F.col(text_col).cast("binary").alias("data"))
+    common = [None if s.similarity is None else shingle_sets.common_of(data, s) for s in shapes]
+    more = [{} if s.similarity is None else shingle_sets.INDEXED for s in shapes]
+    kinds = ["struct<" + ",".join(f"{c}:{t}" for c, t in ({"fp": "bigint"} | dict.fromkeys(s.columns, "bigint") | m).items()) + ">" for s, m in zip(shapes, more, strict=True)]
+
+    def made(texts, s, common, more):
+        sets = [s.set_of(x or b"") for x in texts]
+        found = np.array([s.parts_of_set(x) for x in sets], np.uint64).reshape(-1, s.parts)
+        names = name_of(found) if s.similarity is None else np.array([shingle_sets.name_of_set(x) for x in sets], np.int64)
+        arrays = [pa.array(names), *(pa.array(np.ascontiguousarray(found[:, k]).view(np.int64)) for k in range(s.parts))]
+        arrays += shingle_sets.indexed(sets, s, common) if more else []
+        return pa.StructArray.from_arrays(arrays, names=["fp", *s.columns, *more])
 
     def run(batches):
         for batch in batches:
-            texts, columns = batch.column(2).to_pylist(), []
-            for s in shapes:
-                sets = [s.set_of(x or b"") for x in texts]
-                found = np.array([s.parts_of_set(x) for x in sets], np.uint64).reshape(-1, s.parts)
-                names = name_of(found) if s.similarity is None else np.array([shingle_sets.name_of_set(x) for x in sets], np.int64)
-                arrays = [pa.array(names), *(pa.array(np.ascontiguousarray(found[:, k]).view(np.int64)) for k in range(s.parts))]
-                columns.append(pa.StructArray.from_arrays(arrays, names=["fp", *s.columns]))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *columns], names=["row", "doc_id", *(f"s{k}" for k in range(len(shapes)))])
+            # A few texts at a time: they may be long.
+            for at in range(0, batch.num_rows, 512):
+                part = batch.slice(at, 512)
+                texts = part.column(2).to_pylist()
+                columns = [made(texts, *x) for x in zip(shapes, common, more, strict=True)]
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), *columns], names=["row", "doc_id", *(f"s{k}" for k in range(len(shapes)))])
 
     rows = docs.select(row_key(id_col, text_col).alias("row"), F.col(id_col).alias("doc_id"), F.col(text_col).cast("binary").alias("data"))
     kind = rows.schema["doc_id"].dataType.simpleString()
@@ -304,15 +313,14 @@ def links(fps: DataFrame, shape: Shape, block: int = 4096) -> DataFrame:
 
 
 def set_links(docs: DataFrame, fps: DataFrame, repeated: bool, shape: Shape, id_col: str, text_col: str, block: int) -> DataFrame:
-    """Links ``(i, j)`` of names of sets ``fps(fp, first)`` that are similar: enough to connect every component."""
+    """Links ``(i, j)`` of names of sets ``fps(fp, f0, ..., n, tokens, rare, first)`` that are similar: enough to connect every component."""
     rows = docs.select(row_key(id_col, text_col).alias("row"), F.col(text_col).cast("binary").alias("data"))
     first = lambda names: rows.join(names.select(F.col("first").alias("row")), "row", "left_semi")
     once = (lambda df: df.dropDuplicates(["row"])) if repeated else (lambda df: df)
-    one = once(first(fps))  # one row for each set
-    classes = materialize(contract(shingle_sets.candidates(one, shape, block)).select(F.col("v").alias("fp"), F.col("comp").alias("class")), "candidates")
+    classes = materialize(contract(shingle_sets.candidates(fps, shape, block)).select(F.col("v").alias("fp"), F.col("comp").alias("class")), "candidates")
     roots = classes.select(F.col("class").alias("fp"), "class").distinct()
     classes = materialize(classes.unionByName(roots), "candidates")
-    return shingle_sets.exact_links(once(first(fps.join(classes, "fp", "left_semi"))), classes, shape)
+    return shingle_sets.exact_links(once(first(fps.select("fp", "first").join(classes, "fp", "left_semi"))), classes, shape)
 
 
 def _repeated(rows: DataFrame) -> bool:
@@ -329,9 +337,11 @@ def _rooted(names: DataFrame, found: DataFrame) -> DataFrame:
 def classify(docs: DataFrame, shapes: tuple[Shape, ...] = (NARROW,), id_col: str = "doc_id", text_col: str = "text", block: int = 4096) -> DataFrame:
     """``(row, doc_id, s0, ..., root)`` for every row of ``docs``: rows with the same ``root`` are one component."""
     marked = materialize(fingerprints(docs, list(shapes), id_col, text_col), "fingerprints")
-    out = marked
+    out = marked.select("row", "doc_id", *[F.struct(*[f"s{k}.{c}" for c in ("fp", *s.columns)]).alias(f"s{k}") for k, s in enumerate(shapes)])
     for k, shape in enumerate(shapes):
-        fps = materialize(marked.groupBy(F.col(f"s{k}").alias("s")).agg(F.min("row").alias("first")).select("s.*", "first"), "distinct")
+        # Rows with one name agree in the rest, so any of them gives it.
+        key = f"s{k}" if shape.similarity is None else f"s{k}.fp"
+        fps = materialize(marked.groupBy(F.col(key).alias("_key")).agg(F.first(f"s{k}").alias("s"), F.min("row").alias("first")).select("s.*", "first"), "distinct")
         if shape.similarity is None:
             found = links(fps.select(*shape.columns), shape, block)
         else:
