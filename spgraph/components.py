@@ -18,8 +18,8 @@ from spgraph.storage import drop, materialize
 def symmetric(edges: DataFrame, keys: list[str]) -> DataFrame:
     """Both directions of ``(keys..., i, j)``, without loops, nulls or repeats."""
     kept = edges.where("i is not null and j is not null and i <> j").select(*keys, "i", "j")
-    turned = kept.select(*keys, F.col("j").alias("i"), F.col("i").alias("j"))
-    return kept.unionByName(turned).distinct()
+    ways = F.array(F.struct("i", "j"), F.struct(F.col("j").alias("i"), F.col("i").alias("j")))  # the input is planned once
+    return kept.select(*keys, F.explode(ways).alias("e")).select(*keys, "e.i", "e.j").distinct()
 
 
 def hook_shortcut(edges: DataFrame, vertices: DataFrame | None = None, keys: list[str] | None = None, trace: list | None = None) -> DataFrame:

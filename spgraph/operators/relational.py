@@ -33,6 +33,25 @@ def asof_join(left: DataFrame, right: DataFrame, on: list[str], lt: str, rt: str
     return both.where("_side = 1").drop("_t", "_side", "_v")
 
 
+def previous(df: DataFrame, on: list[str], ts: str, id_col: str, value: str) -> DataFrame:
+    """``df`` with ``value``: the ``id_col`` of the row before, by ``ts`` and ``id_col``, among rows of equal ``on``; null for the first.
+
+    Few hot keys would be as few tasks, so the order is taken within each day of a
+    key; the first row of a day gets the last of the day before from a table with
+    one row a key and day.  Rows without a time come first, as in any ascending order.
+    """
+    days = df.withColumn("_day", F.to_date(ts))
+    own = Window.partitionBy(*on, "_day").orderBy(ts, id_col)
+    last = days.groupBy(*on, "_day").agg(F.max_by(id_col, F.struct(ts, id_col)).alias("_last"))
+    carried = F.lag("_last").over(Window.partitionBy(*on).orderBy("_day"))
+    ends = last.select(*[F.col(c).alias(f"_on_{c}") for c in on], F.col("_day").alias("_on_day"), carried.alias("_before"))
+    numbered = days.withColumn("_n", F.row_number().over(own)).withColumn("_own", F.lag(id_col).over(own))
+    same = [F.col(c).eqNullSafe(F.col(f"_on_{c}")) for c in on] + [F.col("_day").eqNullSafe(F.col("_on_day"))]
+    first = F.when(F.col("_n") == 1, F.col("_before")).otherwise(F.col("_own"))
+    joined = numbered.join(ends, same)
+    return joined.withColumn(value, first).select(*df.columns, value)
+
+
 def salted_join(big: DataFrame, small: DataFrame, on: list[str], salts: int) -> DataFrame:
     """An inner join that deals each key's rows of ``big`` to ``salts`` tasks; ``small`` is repeated that often."""
     spread = small.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))

@@ -82,6 +82,25 @@ def graph_stats(spark, d):
     return workloads.graph_stats(w, {"person": w.person, "place": w.place, "organisation": w.organisation, "forum": w.table("part")}, {"knows": w.knows, "member": w.member, "interest": w.interest()})
 
 
+@query(
+    sql(
+        """SELECT kind, element, CAST(n AS BIGINT) AS n FROM s UNION ALL SELECT kind, 'total', CAST(sum(n) AS BIGINT) FROM s GROUP BY kind""",
+        "comment",
+        "reply_of",
+        "mknows",
+        more={
+            "s": """SELECT 'vertex' AS kind, 'person' AS element, count(DISTINCT person) AS n FROM comment UNION ALL SELECT 'vertex', 'comment', count(*) FROM comment
+              UNION ALL SELECT 'edge', 'knows', count(*) FROM mknows UNION ALL SELECT 'edge', 'reply_of', count(*) FROM reply_of
+              UNION ALL SELECT 'edge', 'creator', count(*) FROM comment"""
+        },
+    )
+)
+def graph_stats_messages(spark, d):
+    """Vertices and edges of the message graph by type, and totals."""
+    w = Messages(spark, d)
+    return workloads.graph_stats(w, {"person": w.person, "comment": w.comment}, {"knows": w.knows, "reply_of": w.reply_of, "creator": w.creator})
+
+
 @query(sql("SELECT e1.vec_id AS i, e2.vec_id AS j FROM embeddings e1 JOIN embeddings e2 ON e1.label = e2.label AND e1.vec_id < e2.vec_id WHERE round(list_cosine_similarity(CAST(e1.embedding AS DOUBLE[]), CAST(e2.embedding AS DOUBLE[])), 9) >= 0.3"))
 def near_vectors(spark, d):
     return Vectors(spark, d).near(0.3).select("i", "j")

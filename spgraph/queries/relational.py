@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from spgraph import baselines
+from spgraph.operators import bitset
 from spgraph.operators import relational as rel
 from spgraph.queries.registry import query, sql
 from spgraph.sources import tables
-from spgraph.sources.worlds import Messages, Purchases
+from spgraph.sources.worlds import Chains, Messages, Purchases
 from spgraph.storage import new_path
 
 COUNTS = " UNION ALL ".join(f"SELECT '{t}' AS table_name, count(*) AS n_rows FROM {t}" for t in sorted(tables.TABLES))
@@ -404,7 +406,8 @@ def fn_page_links(spark, d):
 def udf_scalar(spark, d):
     @F.pandas_udf("long")
     def ones(x: pd.Series) -> pd.Series:
-        return x.map(lambda v: int(v).bit_count())
+        bits = np.bitwise_count(x.fillna(0).to_numpy("int64"))
+        return pd.Series(bits.astype("int64")).astype("Int64").where(x.notna())
 
     return T(spark, d, "customer").select("c_custkey", ones("c_custkey").alias("bits"))
 
@@ -420,19 +423,74 @@ def udaf_fraction(spark, d):
     return T(spark, d, "part").groupBy("p_brand").agg(mean("p_size").alias("mean")).select("p_brand", F.round("mean", 9).alias("mean"))
 
 
-@query("SELECT conv_id, CAST(turn AS INTEGER) AS level FROM (SELECT DISTINCT conv_id, turn FROM conversations)")
+@query("SELECT conv_id, turn, CAST(turn AS INTEGER) AS level FROM (SELECT DISTINCT conv_id, turn FROM conversations)")
 def udtf_bfs_levels(spark, d):
-    """A table function that numbers a chain's turns by their distance from its first."""
+    """A table function that searches the replies of one conversation breadth-first from its roots, a call a conversation."""
 
-    @F.udtf(returnType="level: int")
+    @F.udtf(returnType="conv_id: long, turn: long, level: int")
     class Levels:
-        def eval(self, n: int):
-            for level in range(n):
-                yield (level,)
+        def __init__(self):
+            self.conv, self.roots, self.replies = None, [], {}
+
+        def eval(self, row):
+            self.conv = row["conv_id"]
+            if row["parent"] is None:
+                self.roots.append(row["turn"])
+            else:
+                self.replies.setdefault(row["parent"], []).append(row["turn"])
+
+        def terminate(self):
+            wave, level = self.roots, 0
+            while wave:
+                for v in wave:
+                    yield (self.conv, v, level)
+                wave, level = [w for v in wave for w in self.replies.get(v, [])], level + 1
 
     spark.udtf.register("spgraph_levels", Levels)
-    T(spark, d, "conversations").groupBy("conv_id").agg(F.countDistinct("turn").alias("n")).createOrReplaceTempView("spgraph_chains")
-    return spark.sql("SELECT c.conv_id, l.level FROM spgraph_chains c, LATERAL spgraph_levels(CAST(c.n AS INT)) l")
+    turns = Chains(spark, d).vertex.select("conv_id", "turn", F.when(F.col("turn") > 0, F.col("turn") - 1).alias("parent"))
+    turns.createOrReplaceTempView("spgraph_turns")
+    return spark.sql("SELECT * FROM spgraph_levels(TABLE(spgraph_turns) PARTITION BY conv_id)")
+
+
+@query("SELECT DISTINCT CAST(c_nationkey AS BIGINT) AS i, c_custkey AS k FROM customer")
+def udtf_unpack_bits(spark, d):
+    """A table function that gives a row for each set bit of a word, on the residents of each nation packed 64 to a word."""
+
+    @F.udtf(returnType="k: long")
+    class Unpack:
+        def eval(self, w: int, bits: int):
+            left = bits & (1 << 64) - 1
+            while left:
+                low = left & -left
+                yield (64 * w + low.bit_length() - 1,)
+                left ^= low
+
+    spark.udtf.register("spgraph_unpack_bits", Unpack)
+    residents = T(spark, d, "customer").select(F.col("c_nationkey").cast("long").alias("i"), F.col("c_custkey").alias("k"))
+    bitset.pack(residents).createOrReplaceTempView("spgraph_words")
+    return spark.sql("SELECT w.i, b.k FROM spgraph_words w, LATERAL spgraph_unpack_bits(w.w, w.bits) b")
+
+
+# Sampling -----------------------------------------------------------------------------------------
+
+
+@query("SELECT o_orderkey FROM orders WHERE CAST('0x' || substr(md5('42:' || CAST(o_orderkey AS VARCHAR)), 1, 8) AS BIGINT) < 429496729")
+def sample_by_digest(spark, d):
+    """A uniform tenth of the orders by a seeded digest of the key: the same rows on every run and partitioning."""
+    digest = F.conv(F.substring(F.md5(F.concat(F.lit("42:"), F.col("o_orderkey").cast("string"))), 1, 8), 16, 10).cast("long")
+    return T(spark, d, "orders").select("o_orderkey").where(digest < (1 << 32) // 10)
+
+
+@query()
+def sample_uniform(spark, d):
+    """A uniform tenth of the orders, drawn with a seed (the rows depend on the partitioning)."""
+    return T(spark, d, "orders").sample(fraction=0.1, seed=42).select("o_orderkey")
+
+
+@query()
+def sample_by_segment(spark, d):
+    """A stratified sample: half of one market segment, a tenth of another, none of the rest."""
+    return T(spark, d, "customer").sampleBy("c_mktsegment", {"BUILDING": 0.5, "MACHINERY": 0.1}, seed=42).select("c_custkey", "c_mktsegment")
 
 
 @query(sql("SELECT tag, count(*) AS people FROM interest_lines WHERE n >= 2 AND i IN (SELECT id FROM person WHERE birthday >= DATE '1995-04-01') GROUP BY tag", "interest_lines", "person"))

@@ -9,9 +9,10 @@ from __future__ import annotations
 
 from functools import cached_property
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from spgraph.operators.relational import previous
 from spgraph.sources.tables import read
 from spgraph.storage import materialize
 
@@ -131,8 +132,8 @@ class Messages(World):
     @cached_property
     def reply_of(self) -> DataFrame:
         """``(i, j)``: comment to the comment before it in its thread, by time and id."""
-        before = F.lag("id").over(Window.partitionBy("thread").orderBy("ts", "id"))
-        return self.comment.where("thread is not null").select(F.col("id").alias("i"), before.alias("j")).where("j is not null")
+        ordered = previous(self.comment.where("thread is not null").select("id", "ts", "thread"), ["thread"], "ts", "id", "before")
+        return ordered.select(F.col("id").alias("i"), F.col("before").alias("j")).where("j is not null")
 
     @cached_property
     def knows(self) -> DataFrame:

@@ -56,31 +56,42 @@ def interval_pairs(stream: DataFrame, within: str = "10 minutes") -> DataFrame:
 
 
 def previous_in_thread(stream: DataFrame) -> DataFrame:
-    """``(event_id, previous)``: the event before in the thread, kept as state; rows of one batch are put in order first.
+    """``(event_id, previous, i, j)``: the event before in the thread, kept as state, and the authors of both; rows of one batch are put in order first.
 
     Arrives as is: an event older than the state's is answered with what the state holds.
     """
 
     def step(key, frames, state: GroupState):
-        last = state.get[0] if state.exists else None
+        last, author = state.get if state.exists else (None, None)
         rows = pd.concat(list(frames)).sort_values(["ts", "event_id"])
         ids = rows["event_id"].tolist()
-        before = [last, *ids[:-1]]
-        state.update((ids[-1],))
-        yield pd.DataFrame({"event_id": ids, "previous": pd.array(before, dtype="Int64")})
+        people = [None if pd.isna(x) else int(x) for x in rows["user_id"]]
+        state.update((ids[-1], people[-1]))
+        long = lambda x: pd.array(x, dtype="Int64")
+        yield pd.DataFrame({"event_id": ids, "previous": long([last, *ids[:-1]]), "i": long(people), "j": long([author, *people[:-1]])})
 
-    return stream.where("thread is not null").groupBy("thread").applyInPandasWithState(step, "event_id long, previous long", "last long", "append", GroupStateTimeout.NoTimeout)
+    return stream.where("thread is not null").groupBy("thread").applyInPandasWithState(step, "event_id long, previous long, i long, j long", "last long, author long", "append", GroupStateTimeout.NoTimeout)
 
 
-def reply_merge(stream: DataFrame, path: str) -> Callable[[DataFrame, int], None]:
-    """A sink for :func:`previous_in_thread` that keeps a table of replies by author pair, a folder a batch: rewriting a batch is harmless."""
+def reply_merge(path: str) -> Callable[[DataFrame, int], None]:
+    """A sink for :func:`previous_in_thread` that adds each batch's replies, counted by author pair, to those at ``path``.
+
+    A batch owns a folder named by its number, so a batch that is run again
+    replaces its own counts and adds nothing twice.
+    """
 
     def put(batch: DataFrame, number: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{path}/batch={number}")
+        replies = batch.where("previous is not null and i <> j")
+        replies.groupBy("i", "j").agg(F.count("*").alias("x")).write.mode("overwrite").parquet(f"{path}/batch={number}")
 
     return put
 
 
+def merged_replies(spark: SparkSession, path: str) -> DataFrame:
+    """``(i, j, x)``: the counts that :func:`reply_merge` has kept at ``path`` so far."""
+    return spark.read.schema("i long, j long, x long, batch int").parquet(path).groupBy("i", "j").agg(F.sum("x").alias("x"))
+
+
 def drain(df: DataFrame, mode: str = "append") -> DataFrame:
     """Run a streaming frame over its present input and return all it emitted (for complete and update: the last state of each row)."""
     spark = df.sparkSession

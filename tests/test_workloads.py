@@ -179,3 +179,31 @@ def test_entry_without_the_text_operators(spark, tiny, monkeypatch):
     monkeypatch.setattr(entry.importlib.util, "find_spec", lambda n, *a: None if n in ("spgraph.llm.queries", "corpus_pipeline") else real(n, *a))
     assert not [q for q in entry.queries() if q.startswith("op1_") or q == "pipeline"] and set(entry.oracle_sql()) <= set(entry.queries())
     assert components.hook_shortcut(spark.createDataFrame([(1, 2)], "i long, j long")).count() == 2
+
+
+def test_previous_row_across_days_and_without_a_time(spark):
+    from datetime import datetime, timedelta
+
+    from spgraph.operators.relational import previous
+
+    start = datetime(2024, 1, 1, 22)
+    rows = [(k, start + timedelta(hours=5 * (k // 2)), k % 3 or None, "x") for k in range(40)] + [(90, None, 1, "y"), (91, None, 1, "y")]
+    frame = spark.createDataFrame(rows, "id long, ts timestamp, key int, _n string")
+    want, last = {}, {}
+    for i, ts, key, _ in sorted(rows, key=lambda r: (r[1] is not None, r[1] or start, r[0])):
+        want[i], last[key] = last.get(key), i
+    got = previous(frame.withColumnRenamed("_n", "extra"), ["key"], "ts", "id", "before")
+    assert got.columns == ["id", "ts", "key", "extra", "before"]
+    assert {r.id: r.before for r in got.collect()} == want
+    assert previous(frame.limit(0), ["key"], "ts", "id", "before").count() == 0
+
+
+def test_merged_replies_take_a_repeated_batch_once(spark, tmp_path):
+    from spgraph.streaming.replies import merged_replies, reply_merge
+
+    put = reply_merge(f"file://{tmp_path}/counts")
+    first = spark.createDataFrame([(2, 1, 7, 8), (3, 2, 8, 7), (4, 3, 7, 8), (5, None, 9, None), (6, 5, 9, 9)], "event_id long, previous long, i long, j long")
+    put(first, 0)
+    put(first, 0)
+    put(first.limit(1), 1)
+    assert {tuple(r) for r in merged_replies(spark, f"file://{tmp_path}/counts").collect()} == {(7, 8, 3), (8, 7, 1)}
