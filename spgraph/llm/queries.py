@@ -11,10 +11,12 @@ from spgraph.llm.common import table
 
 
 def op1_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Visible text of every page; see :func:`spgraph.llm.html_text.extract` for nulls and broken markup."""
     return html_text.extract(table(spark, sf_dir, "pages"))
 
 
 def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A score of every document's text from a machine fitted on rows that are not held out; null and empty texts get the intercept's."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     machine = toxicity.fit(docs, table(spark, sf_dir, "labels").where(~toxicity.held_out()))
     scored = toxicity.score(docs, machine)
@@ -22,39 +24,47 @@ def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprint and component of every document; a null text or one without words has fingerprint zero, a component without any id no name."""
     found = simhash.near_duplicates(table(spark, sf_dir, "documents"))
     return found.select("doc_id", F.lower(F.lpad(F.hex("s0.f0"), 16, "0")).alias("fingerprint"), "component_id")
 
 
 def op4_url_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Host, path, rule and verdict of every URL; null or without ``://``: both empty, no rule, the models' verdict."""
     return url_lm.judge(table(spark, sf_dir, "pages")).select("page_id", "host", "path", "rule", "verdict")
 
 
 def op5_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The stored form of every document's text, read back; a null text is an empty one, equal texts have equal values."""
     found = media.document_media(table(spark, sf_dir, "documents"))
     return found.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature")
 
 
 def op6_token_count(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Tokens of every document's text as the library counts them; null and empty texts have none."""
     counts = token_count.count_tokens(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
     return counts.withColumn("over_limit", F.col("n_tokens") > 1024)
 
 
 def op7_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document's place in the flat id files, read from them; null and empty texts are the end id, rows without an id come last."""
     path = token_files.write_tokens(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), end_id=1)
     return token_files.read_tokens(spark, path)
 
 
 def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the mix takes of every document; null texts have size 0, documents without a source are one source, the last; equal rows are told apart."""
     mixed = mixing.plan_mix(table(spark, sf_dir, "documents"), weights=(5, 2, 1), max_epochs=3, seed=42)
     return mixed.select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("times")).alias("taken"))
 
 
 def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every piece's place in a sequence; null and empty texts are the end id alone, repeated rows are packed each."""
     return packing.pack_documents(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), capacity=4096, end_id=1)
 
 
 def op10_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Five best vectors for every fiftieth id; vectors that are null or hold null, NaN or infinity take no part, rows with a query's id are no candidates of it."""
     return topk.search(table(spark, sf_dir, "embeddings"), scale=256, k=5, every=50)
 
 
