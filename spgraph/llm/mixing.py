@@ -68,7 +68,7 @@ def targets(sized: DataFrame, weights: tuple[int, ...], max_epochs: int) -> Data
         if after == (rest, share) or after[1] == 0:
             break
         rest, share = after
-    level = F.when(capped, F.col("cap").cast("double")).otherwise((F.col("weight") * F.lit(rest)).cast("double") / F.lit(float(max(share, 1))))
+    level = F.when(capped, F.col("cap").cast("double")).otherwise((exact("weight") * F.lit(rest).cast("decimal(19,0)")).cast("double") / F.lit(float(max(share, 1))))
     whole = F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(0)
     out = weighed.select("source", "source_size", level.alias("target")).withColumn("whole", whole.cast("long"))
     return materialize(out.withColumn("need", F.col("target") - F.col("whole") * F.col("source_size")), "targets")

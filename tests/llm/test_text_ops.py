@@ -182,6 +182,14 @@ def brute_mix(rows, weights=(5, 2, 1), seed=42):
     return total, target
 
 
+@pytest.mark.parametrize("words", [500_000_000, 3_000_000_000_000])
+def test_targets_of_many_words(spark, words):
+    """Weight times words exceeds 32 bits while the words alone do not, and both do."""
+    sized = spark.createDataFrame([(1, "a", words, 0), (2, "b", words, 0), (3, "c", words, 0)], "doc_id long, source string, size long, u long")
+    got = {r.source: (r.target, r.whole) for r in mixing.targets(sized, (5, 2, 1), 3).collect()}
+    assert got == {"a": (pytest.approx(words * 15 / 8), 1), "b": (pytest.approx(words * 6 / 8), 0), "c": (pytest.approx(words * 3 / 8), 0)}
+
+
 def test_mixing_reaches_its_targets(spark):
     rnd = random.Random(2)
     rows = [(k, " ".join("w" * rnd.randrange(1, 9) for _ in range(rnd.randrange(0, 60))), rnd.choice("aaaaaaabcd") if k % 11 else None) for k in range(1500)]
