@@ -2,19 +2,15 @@
 
 from __future__ import annotations
 
-import numpy as np
-import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from spgraph import workloads
-from spgraph.operators import traverse
+from spgraph.functions.semiring import lor_land
+from spgraph.operators import blocks, traverse
 from spgraph.sources.worlds import Purchases
 from spgraph.storage import materialize
 
-#: Edges that the block kernel holds in one task (16 bytes each).
-KERNEL_EDGES = 8_000_000
-
 
 def pairs_unidirectional(edges: DataFrame, pairs: DataFrame, trace: list | None = None) -> DataFrame:
     """``(pair, v1, v2, hops)`` by a search from each first end alone, to its whole depth."""
@@ -45,41 +41,20 @@ def pairs_bidirectional(world: Purchases, k: int | None, h: int, place: int, tra
 
 
 def closeness_kernel(edges: DataFrame, vertices: DataFrame, block: int = 512) -> DataFrame:
-    """``(i, reach, dist_sum)`` by an in-memory bit kernel over blocks of sources, for induced graphs that fit one task.
+    """``(i, reach, dist_sum)``: vertices that each of ``vertices`` reaches, by the in-memory bit kernel alone, ``block`` ends of paths at once.
 
-    A physical alternative to the bit-packed rounds: one job, no rounds.  The size
-    is checked, and larger graphs are refused.
+    The kernel runs on the turned edges, so what reaches a vertex there is what the
+    vertex reaches.  Components that no task can hold are searched by Boolean rounds.
     """
-    n_edges = edges.count()
-    if n_edges > KERNEL_EDGES:
-        raise ValueError(f"{n_edges} edges are too many for one task; use the rounds")
-    blocks = vertices.select("i").distinct().withColumn("block", F.pmod(F.xxhash64("i"), F.lit(max(1, vertices.count() // block))).cast("int"))
-    n_blocks = max(1, vertices.count() // block)
-    spread = edges.select("i", "j").withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(n_blocks - 1))))
-
-    def run(sources: pa.Table, own: pa.Table) -> pa.Table:
-        src = sources["i"].to_numpy()
-        a, b = (own[c].to_numpy() if own.num_rows else np.zeros(0, np.int64) for c in "ij")
-        ids = np.unique(np.concatenate([src, a, b]))
-        at, to = np.searchsorted(ids, a), np.searchsorted(ids, b)
-        order = np.argsort(at, kind="stable")
-        at, to = at[order], to[order]
-        starts = np.searchsorted(at, np.arange(ids.size + 1))
-        reach, dist = np.zeros(src.size, np.int64), np.zeros(src.size, np.int64)
-        for k, s in enumerate(np.searchsorted(ids, src)):
-            seen = np.zeros(ids.size, bool)
-            seen[s] = True
-            front, level, n, total = np.array([s]), 0, 1, 0
-            while front.size:
-                level += 1
-                near = np.unique(np.concatenate([to[starts[v] : starts[v + 1]] for v in front]))
-                front = near[~seen[near]]
-                seen[front] = True
-                n, total = n + front.size, total + level * front.size
-            reach[k], dist[k] = n, total
-        return pa.table({"i": src, "reach": reach, "dist_sum": dist})
-
-    return blocks.groupBy("block").cogroup(spread.groupBy("block")).applyInArrow(run, "i long, reach long, dist_sum long")
+    turned = materialize(edges.select(F.col("j").alias("i"), F.col("i").alias("j")), "turned")
+    every = vertices.select("i").unionByName(turned.select("i")).unionByName(turned.select(F.col("j").alias("i"))).distinct()
+    tasks, alone, rest = blocks.split(turned, every, 64)
+    found = blocks.sums(tasks, True, max(1, block // 64)).select("i", "reach", "dist_sum")
+    found = found.unionByName(alone.select("i", F.lit(1).cast("long").alias("reach"), F.lit(0).cast("long").alias("dist_sum")))
+    if rest is not None:
+        found = found.unionByName(traverse.msbfs(*rest, sr=lor_land).groupBy("i").agg(F.count("*").alias("reach"), F.sum("level").cast("long").alias("dist_sum")))
+    summed = found.groupBy("i").agg(F.sum("reach").alias("reach"), F.sum("dist_sum").alias("dist_sum"))
+    return summed.join(vertices.select("i").distinct(), "i", "left_semi")
 
 
 def recursive_levels(spark: SparkSession, edges: DataFrame, source: int, max_level: int) -> DataFrame:
