@@ -48,11 +48,24 @@ def with_acquaintances(stream: DataFrame, knows: DataFrame) -> DataFrame:
     return stream.join(degree, "user_id").select("event_id", "user_id", "degree")
 
 
-def interval_pairs(stream: DataFrame, within: str = "10 minutes") -> DataFrame:
-    """Stream-stream join: events of one thread by different users, the second within a time after the first."""
-    a = stream.select(F.col("event_id").alias("e1"), F.col("user_id").alias("u1"), F.col("ts").alias("t1"), F.col("thread").alias("th1"))
-    b = stream.select(F.col("event_id").alias("e2"), F.col("user_id").alias("u2"), F.col("ts").alias("t2"), F.col("thread").alias("th2"))
-    return a.join(b, F.expr(f"th1 = th2 AND u1 <> u2 AND t2 > t1 AND t2 <= t1 + interval {within}")).select("e1", "e2")
+#: Seconds of a span of time that :func:`interval_pairs` joins by.
+SPAN = 3600
+
+
+def interval_pairs(stream: DataFrame, within: int = 600) -> DataFrame:
+    """Stream-stream join: events of one thread by different users, the second within so many seconds after the first.
+
+    Besides the thread, events meet by spans of time, so that one is compared with
+    those around it and not with its thread's whole state.  The second event is in
+    one span; the first is in its own and, if the time allowed after it ends in the
+    next, in that too, so each pair is found once.
+    """
+    span = max(SPAN, within)  # the time allowed then ends in the next span at the latest
+    of = lambda ts: F.floor(F.unix_micros(ts) / F.lit(span * 1_000_000)).cast("long")
+    later = F.col("ts") + F.make_dt_interval(secs=F.lit(within))
+    a = stream.select(F.col("event_id").alias("e1"), F.col("user_id").alias("u1"), F.col("ts").alias("t1"), F.col("thread").alias("th1"), F.explode(F.array_distinct(F.array(of(F.col("ts")), of(later)))).alias("s1"))
+    b = stream.select(F.col("event_id").alias("e2"), F.col("user_id").alias("u2"), F.col("ts").alias("t2"), F.col("thread").alias("th2"), of(F.col("ts")).alias("s2"))
+    return a.join(b, F.expr(f"th1 = th2 AND s1 = s2 AND u1 <> u2 AND t2 > t1 AND t2 <= t1 + interval {within} seconds")).select("e1", "e2")
 
 
 def previous_in_thread(stream: DataFrame) -> DataFrame:
