@@ -28,15 +28,17 @@ def pairs_full_radius(world: Purchases, k: int | None, h: int, place: int, trace
 
 
 def pairs_bidirectional(world: Purchases, k: int | None, h: int, place: int, trace: list | None = None) -> DataFrame:
-    """Similar pairs by a bounded search from both ends of every candidate pair; candidates are all pairs of local people, so places must be small."""
+    """Similar pairs by a bounded search from both ends of every candidate pair of local people.
+
+    A shell depends on its end alone, so the pairs of an end share it and candidates
+    are never listed: two people are a pair if the first one's shell of some round
+    meets the second one's of that round or the one before.
+    """
     locals_ = materialize(workloads.people_of_place(world, place), "locals")
-    n = locals_.count()
-    if n > 5000:
-        raise ValueError("a baseline for at most 5000 local people")
-    one, two = locals_.select(F.col("i").alias("v1"), F.lit(1).alias("_")), locals_.select(F.col("i").alias("v2"), F.lit(1).alias("_"))
-    candidates = one.join(F.broadcast(two), "_").where("v1 < v2").select(F.xxhash64("v1", "v2").alias("pair"), "v1", "v2")
-    hops = traverse.bidirectional_pairs(world.knows, materialize(candidates, "candidates"), max_level=h, trace=trace)
-    pairs = hops.where(F.col("hops").between(1, h)).select(F.col("v1").alias("p1"), F.col("v2").alias("p2"))
+    shells = materialize(traverse.msbfs(world.knows, locals_, max_level=h // 2 + h % 2, trace=trace), "shells")
+    one = shells.select("i", F.col("src").alias("p1"), F.col("level").alias("l1"))
+    two = shells.where(F.col("level") <= h // 2).select("i", F.col("src").alias("p2"), F.col("level").alias("l2"))
+    pairs = one.join(two, "i").where("p1 < p2 and l1 - l2 between 0 and 1").select("p1", "p2").distinct()
     return workloads.topk(workloads.common_interests(world, materialize(pairs, "met")), [F.desc("common"), F.asc("p1"), F.asc("p2")], k)
 
 

@@ -47,3 +47,17 @@ def test_masks_of_all_members(spark, forums):
     assert sorted(semi) == sorted(e for e in Forums.KNOWS if e[0] in inside)
     assert sorted(anti) == sorted(e for e in Forums.KNOWS if e[0] in inside and e[1] not in inside)
     assert semi and anti
+
+
+def test_both_ends_of_many_local_people(spark, monkeypatch):
+    """More than 5,000 local people were refused; on a path, pairs within three hops are next to each other."""
+    from types import SimpleNamespace
+
+    from spgraph import baselines, workloads
+
+    n = 5200
+    monkeypatch.setattr(workloads, "people_of_place", lambda *_: spark.range(n).withColumnRenamed("id", "i"))
+    monkeypatch.setattr(workloads, "common_interests", lambda _, pairs: pairs.selectExpr("p1", "p2", "0L AS common"))
+    knows = spark.range(n - 1).selectExpr("explode(array(struct(id AS i, id + 1 AS j), struct(id + 1 AS i, id AS j))) AS e").select("e.*")
+    got = {(r.p1, r.p2) for r in baselines.pairs_bidirectional(SimpleNamespace(knows=knows), None, 3, 0).collect()}
+    assert got == {(k, k + d) for k in range(n) for d in (1, 2, 3) if k + d < n}
