@@ -24,11 +24,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from spgraph.llm.common import trimmed
+from spgraph.llm.sieve import Sieve
 
 #: Differing bits of 256 up to which members of a list are candidates.
 LOOSE = 96
 #: One text in so many is looked at for common shingles; at most COMMON of them are told to the workers.
 SAMPLE, COMMON = 16, 1 << 15
+#: Hashes before the common ones that a bucket is meant for.
+PER_BUCKET = 1 << 20
 
 
 def name_of_set(hashes: np.ndarray) -> int:
@@ -132,11 +135,11 @@ def _heads(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return heads, np.diff(np.r_[heads, keys.size])
 
 
-def _in_blocks(rows: DataFrame, key: str, sizes: DataFrame, block: int) -> DataFrame:
-    """``rows`` with ``task``: a key's own, or one for each pair of blocks of a key in ``sizes(key, n)`` with over ``block`` rows."""
+def _in_blocks(rows: DataFrame, key: str, sizes: DataFrame, block: int, small: bool = False) -> DataFrame:
+    """``rows`` with ``task``: a key's own, or one for each pair of blocks of a key in ``sizes(key, n)`` (``small``: at most COMMON of them) with over ``block`` rows."""
     many = sizes.where(F.col("n") > block).select(key, F.ceil(F.col("n") / block).cast("int").alias("blocks"))
     own = F.pmod(F.xxhash64("fp", F.lit(7)), F.col("blocks")).cast("int")
-    joined = rows.join(many, key, "left").withColumn("own", F.when(F.col("blocks").isNotNull(), own))
+    joined = rows.join(F.broadcast(many) if small else many, key, "left").withColumn("own", F.when(F.col("blocks").isNotNull(), own))
     spread = joined.withColumn("other", F.explode(F.when(F.col("blocks").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), F.col("blocks") - 1))))
     named = F.when(F.col("blocks").isNull(), F.col(key)).otherwise(F.xxhash64(F.col(key), F.least("own", "other"), F.greatest("own", "other")))
     return spread.withColumn("task", named)
@@ -177,11 +180,82 @@ def indexed(sets: list[np.ndarray], shape, common: Common) -> list[pa.Array]:
     return [pa.array([x.size for x in sets], pa.int64()), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(tokens)), rare]
 
 
+def rare_lists(sets: DataFrame) -> DataFrame:
+    """``(list, id)``: the lists of hashes before the common ones that hold several of ``sets(id, tokens, rare)``, lists of the same sets once a bucket.
+
+    Nearly all lists hold one set, and are left out before anything is sent with a set.
+    What is sent of a hash is 32 bits of it within its bucket, and its set's number within
+    its batch, 6 bytes in all; hashes that agree in these share a list, so nothing is lost.
+    """
+    partitions = int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    buckets = max(partitions, (sets.agg(F.sum("rare")).head()[0] or 0) // PER_BUCKET)
+
+    def dealt(batches):
+        for batch in batches:
+            group = batch.column(0).to_numpy() >> 15
+            cuts = np.r_[0, np.flatnonzero(group[1:] != group[:-1]) + 1, group.size]
+            for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+                if a == b:
+                    continue
+                part = batch.slice(a, b - a)
+                ids, rare, tokens = part.column(0).to_numpy(), part.column(2).to_numpy(), part.column(1)
+                sizes, flat = tokens.value_lengths().to_numpy(), tokens.flatten().to_numpy().view(np.uint64)
+                owner = np.repeat(np.arange(sizes.size), sizes)
+                first = np.arange(flat.size) - np.repeat(np.cumsum(sizes) - sizes, sizes) < rare[owner]
+                flat, owner = flat[first], owner[first]
+                # Sets are indexed by their smallest hashes, so the low bits are mixed.
+                bucket = ((flat & np.uint64(0xFFFFFFFF)) % np.uint64(buckets)).astype(np.int32)
+                order = np.argsort(bucket, kind="stable")
+                flat, owner, bucket = flat[order], owner[order], bucket[order]
+                if not flat.size:
+                    continue
+                heads, _ = _heads(bucket)
+                ends = pa.array(np.r_[heads, flat.size].astype(np.int32))
+                lists = pa.ListArray.from_arrays(ends, pa.array(low_bits(flat, buckets)))
+                numbers = pa.ListArray.from_arrays(ends, pa.array((ids[owner] & 0x7FFF).astype(np.int16)))
+                yield pa.RecordBatch.from_arrays([pa.array(bucket[heads]), pa.array(np.full(heads.size, group[a])), numbers, lists], names=["bucket", "base", "numbers", "lists"])
+
+    def several(batches):
+        held = [b for b in batches if b.num_rows]
+        if not held:
+            return
+        rows = pa.Table.from_batches(held).combine_chunks()
+        numbers, lists = (rows.column(c).combine_chunks() for c in ("numbers", "lists"))
+        ids = (np.repeat(rows.column("base").to_numpy(), numbers.value_lengths().to_numpy()) << 15) + numbers.flatten().to_numpy()
+        keys = (np.repeat(rows.column("bucket").to_numpy().astype(np.int64), lists.value_lengths().to_numpy()) << 32) + lists.flatten().to_numpy().view(np.uint32)
+        order = np.lexsort((ids, keys))
+        ids, keys = ids[order], keys[order]
+        heads, sizes = _heads(keys)
+        many = np.repeat(sizes > 1, sizes)
+        ids, sizes = ids[many], sizes[sizes > 1]
+        if not ids.size:
+            return
+        heads = np.cumsum(sizes) - sizes
+        # A list's name is a hash of its sets.
+        x = ids.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+        x = (x ^ (x >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
+        names = np.add.reduceat(x ^ (x >> np.uint64(29)), heads)
+        _, kept = np.unique(names, return_index=True)
+        chosen = np.zeros(names.size, bool)
+        chosen[kept] = True
+        member = np.repeat(chosen, sizes)
+        yield pa.RecordBatch.from_arrays([pa.array(np.repeat(names, sizes)[member].view(np.int64)), pa.array(ids[member])], names=["list", "id"])
+
+    sent = sets.select("id", "tokens", "rare").mapInArrow(dealt, "bucket int, base long, numbers array<smallint>, lists array<int>")
+    return sent.repartitionById(buckets, "bucket").mapInArrow(trimmed(several), "list long, id long")
+
+
+def low_bits(hashes: np.ndarray, buckets: int) -> np.ndarray:
+    """32 bits of each hash that its bucket does not fix."""
+    return (((hashes & np.uint64(0xFFFFFFFF)) // np.uint64(buckets)) ^ (hashes >> np.uint64(32))).astype(np.uint32).view(np.int32)
+
+
 def candidates(sets: DataFrame, shape, block: int) -> DataFrame:
-    """``(i, j)``, names of sets: enough to connect every class of candidates among ``sets(fp, f0, ..., n, tokens, rare)``, each set once."""
+    """``(i, j)``, names of sets: enough to connect every class of candidates among ``sets(id, fp, f0, ..., n, tokens, rare)``, each set once, ids being longs of their own."""
     s = Fraction(shape.similarity).limit_denominator(1000)
-    each = sets.select("fp", "n", *shape.columns, "rare", F.posexplode("tokens").alias("pos", "list"))
-    listed = each.select("list", "fp", "n", *shape.columns, (F.col("pos") >= F.col("rare")).alias("often"))
+    about = ["fp", "n", *shape.columns]
+    often = sets.where(F.size("tokens") > F.col("rare")).select(*about, F.explode(F.expr("slice(tokens, rare + 1, size(tokens))")).alias("list")).select("list", *about)
+    rare = rare_lists(sets).join(sets.select("id", *about), "id").dropDuplicates(["list", "id"]).select("list", *about)
 
     def links(rows, keys):
         heads, sizes = _heads(keys)
@@ -197,21 +271,37 @@ def candidates(sets: DataFrame, shape, block: int) -> DataFrame:
             ends[1].append(names[at + b])
         yield _pairs(np.concatenate(ends[0]), np.concatenate(ends[1]))
 
-    # Only lists of common shingles can be long.
-    sizes = listed.where("often").groupBy("list").agg(F.count("*").alias("n"))
-    index_ = _in_blocks(listed, "list", sizes, block).select("task", "fp", "n", *shape.columns)
+    # Only lists of common shingles can be long, and these are at most COMMON.
+    sizes = often.groupBy("list").agg(F.count("*").alias("n"))
+    index_ = _in_blocks(often, "list", sizes, block, small=True).select("task", *about).unionByName(rare.withColumnRenamed("list", "task"))
     partitions = int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     sorted_ = index_.repartition(partitions, "task").sortWithinPartitions("task", "fp")
     return sorted_.mapInArrow(trimmed(lambda batches: _runs(batches, links)), "i long, j long").distinct()
 
 
-def exact_links(docs: DataFrame, classes: DataFrame, shape, block: int = 128) -> DataFrame:
-    """``(i, j)``, names of sets of that similarity, enough to connect every component: all within ``classes(fp, class)`` are compared."""
+def exact_links(docs: DataFrame, members: DataFrame, shape, repeated: bool = False, block: int = 128) -> DataFrame:
+    """``(i, j)``, names of sets of that similarity, enough to connect every component: all within a class of ``members(row, fp, class)`` are compared.
+
+    ``docs(row, data)`` has the texts, of which those of members are taken where they
+    are read: only sets are sent.  ``repeated`` says that a row may be there twice.
+    """
     s = Fraction(shape.similarity).limit_denominator(1000)
-    make = lambda _, sets: pa.RecordBatch.from_arrays([pa.array([name_of_set(x) for x in sets], pa.int64()), pa.array([x.tobytes() for x in sets], pa.binary())], names=["fp", "tokens"])
-    sets = _sets(docs, shape, "fp long, tokens binary", make).join(classes, "fp")
-    sizes = classes.groupBy("class").agg(F.count("*").alias("n"))
-    tasks = _in_blocks(sets, "class", sizes, block).select("task", "fp", "tokens")
+    passes = Sieve(members, "row").passes()
+
+    def make(batches):
+        for batch in batches:
+            batch = batch.filter(pa.array(passes(batch.column(0).to_numpy())))
+            # A few texts at a time: they may be long.
+            for at in range(0, batch.num_rows, 512):
+                part = batch.slice(at, 512)
+                sets = [shape.set_of(x or b"") for x in part.column(1).to_pylist()]
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([name_of_set(x) for x in sets], pa.int64()), pa.array([x.tobytes() for x in sets], pa.binary())], names=["row", "fp", "tokens"])
+
+    sets = docs.select("row", "data").mapInArrow(trimmed(make), "row long, fp long, tokens binary")
+    sets = sets.dropDuplicates(["row", "fp"]) if repeated else sets
+    sizes = members.groupBy("class").agg(F.count("*").alias("n"))
+    places = _in_blocks(members, "class", sizes, block).groupBy("row", "fp").agg(F.collect_list("task").alias("tasks"))
+    tasks = sets.join(places, ["row", "fp"]).select(F.explode("tasks").alias("task"), "fp", "tokens")
 
     def links(rows, keys):
         names, heads_sizes = rows.column(1).to_numpy(), _heads(keys)

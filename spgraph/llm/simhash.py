@@ -43,6 +43,7 @@ from pyspark.sql import functions as F
 from spgraph.components import contract
 from spgraph.llm import shingle_sets
 from spgraph.llm.common import trimmed
+from spgraph.llm.sieve import Sieve
 from spgraph.storage import materialize
 
 SEED = 42
@@ -313,14 +314,12 @@ def links(fps: DataFrame, shape: Shape, block: int = 4096) -> DataFrame:
 
 
 def set_links(docs: DataFrame, fps: DataFrame, repeated: bool, shape: Shape, id_col: str, text_col: str, block: int) -> DataFrame:
-    """Links ``(i, j)`` of names of sets ``fps(fp, f0, ..., n, tokens, rare, first)`` that are similar: enough to connect every component."""
+    """Links ``(i, j)`` of names of sets ``fps(id, fp, f0, ..., n, tokens, rare, first)`` that are similar: enough to connect every component."""
     rows = docs.select(row_key(id_col, text_col).alias("row"), F.col(text_col).cast("binary").alias("data"))
-    first = lambda names: rows.join(names.select(F.col("first").alias("row")), "row", "left_semi")
-    once = (lambda df: df.dropDuplicates(["row"])) if repeated else (lambda df: df)
     classes = materialize(contract(shingle_sets.candidates(fps, shape, block)).select(F.col("v").alias("fp"), F.col("comp").alias("class")), "candidates")
     roots = classes.select(F.col("class").alias("fp"), "class").distinct()
-    classes = materialize(classes.unionByName(roots), "candidates")
-    return shingle_sets.exact_links(once(first(fps.select("fp", "first").join(classes, "fp", "left_semi"))), classes, shape)
+    members = materialize(fps.select(F.col("first").alias("row"), "fp").join(classes.unionByName(roots), "fp"), "members")
+    return shingle_sets.exact_links(rows, members, shape, repeated)
 
 
 def _repeated(rows: DataFrame) -> bool:
@@ -341,7 +340,7 @@ def classify(docs: DataFrame, shapes: tuple[Shape, ...] = (NARROW,), id_col: str
     for k, shape in enumerate(shapes):
         # Rows with one name agree in the rest, so any of them gives it.
         key = f"s{k}" if shape.similarity is None else f"s{k}.fp"
-        fps = materialize(marked.groupBy(F.col(key).alias("_key")).agg(F.first(f"s{k}").alias("s"), F.min("row").alias("first")).select("s.*", "first"), "distinct")
+        fps = materialize(marked.groupBy(F.col(key).alias("_key")).agg(F.first(f"s{k}").alias("s"), F.min("row").alias("first")).select("s.*", "first", F.monotonically_increasing_id().alias("id")), "distinct")
         if shape.similarity is None:
             found = links(fps.select(*shape.columns), shape, block)
         else:
@@ -380,9 +379,12 @@ def keep_one(docs: DataFrame, shapes: tuple[Shape, ...] = (NARROW,), id_col: str
     rows = materialize(classify(docs, shapes, id_col, text_col), "rooted")
     first = rows.groupBy(F.col("root").alias("_root")).agg(F.min("doc_id").alias("_least"))
     least = rows.join(first, rows["doc_id"].eqNullSafe(first["_least"]) & (rows["root"] == first["_root"])).groupBy("_root").agg(F.min("row").alias("_row"))
-    chosen = least.select("_row")
-    kept = docs.select(row_key(id_col, text_col).alias("key"), F.struct(F.col(id_col), F.length(text_col)).alias("also"), F.struct(*docs.columns).alias("whole"))
-    kept = kept.join(chosen, kept["key"] == chosen["_row"], "left_semi")
+    chosen = materialize(least.select("_row"), "chosen")
+    # Texts are sent only where a bitmap of the rows to be left out can't tell that they stay.
+    doubtful = Sieve(rows.select("row").join(chosen, rows["row"] == chosen["_row"], "left_anti").distinct(), "row").column("key")
+    marked = docs.select(row_key(id_col, text_col).alias("key"), F.struct(F.col(id_col), F.length(text_col)).alias("also"), F.struct(*docs.columns).alias("whole")).withColumn("doubtful", doubtful)
+    asked = marked.where("doubtful")
+    kept = marked.where("not doubtful").unionByName(asked.join(chosen, asked["key"] == chosen["_row"], "left_semi"))
     if _repeated(rows):
         kept = kept.dropDuplicates(["key", "also"])
     return kept.select("whole.*")
